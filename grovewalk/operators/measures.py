@@ -5,12 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-_ALL = Window.partitionBy()
-
 
 def work_share(visits: DataFrame) -> DataFrame:
     """worker, n, share in percent."""
-    return visits.groupBy("worker").agg(F.count(F.lit(1)).alias("n")).select("worker", "n", F.round(100 * F.col("n") / F.sum("n").over(_ALL), 6).alias("share"))
+    return visits.groupBy("worker").agg(F.count(F.lit(1)).alias("n")).select("worker", "n", F.round(100 * F.col("n") / F.sum("n").over(Window.partitionBy()), 6).alias("share"))
 
 
 def share_histogram(shares: DataFrame, width: float = 0.5) -> DataFrame:

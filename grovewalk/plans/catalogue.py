@@ -21,7 +21,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 P = 20
 #: Seconds since 1970 of the events' wall-clock times, whatever the session's time zone.
-SECONDS = F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', cast(ts AS TIMESTAMP_NTZ))")
+SECONDS = "timestampdiff(SECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', cast(ts AS TIMESTAMP_NTZ))"
 
 
 def query(name: str, sql: str | None = None):
@@ -315,7 +315,7 @@ _BUSY = "v AS (SELECT CAST(user_id % 20 AS INTEGER) AS worker, CAST(epoch(ts) AS
 
 
 def _busy(s, d):
-    t = SECONDS
+    t = F.expr(SECONDS)
     return load(s, d, "events", "event_id", "ts", "user_id").select((F.col("user_id") % 20).cast("int").alias("worker"), t.alias("began"), (t + 60 + F.col("event_id") % 600).alias("ended"))
 
 
@@ -377,7 +377,7 @@ query("last_event_asof", "SELECT o.o_orderkey, e.event_id FROM (SELECT o_orderke
 )
 query("json_props", "SELECT event_type, CAST(CAST(props->>'$.k' AS INTEGER) // 10 AS BIGINT) AS k10, count(*) AS n FROM events GROUP BY 1, 2")(lambda s, d: load(s, d, "events", "event_type", "props").select("event_type", F.floor(F.from_json("props", "k int")["k"] / 10).alias("k10")).groupBy("event_type", "k10").agg(F.count(F.lit(1)).alias("n")))
 query("events_last_hour", "SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")(
-    lambda s, d: load(s, d, "events", "event_id", "event_type", "ts").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy(SECONDS).rangeBetween(-3600, 0)).alias("n"))
+    lambda s, d: load(s, d, "events", "event_id", "event_type", "ts").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy(F.expr(SECONDS)).rangeBetween(-3600, 0)).alias("n"))
 )
 query("first_last_event", "SELECT user_id, arg_min(event_id, ts) AS first, arg_max(event_id, ts) AS last FROM events GROUP BY user_id")(
     lambda s, d: load(s, d, "events", "user_id", "event_id", "ts").select("user_id", F.first_value("event_id").over(Window.partitionBy("user_id").orderBy("ts")).alias("first"), F.last_value("event_id").over(Window.partitionBy("user_id").orderBy("ts").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")).distinct()
