@@ -67,7 +67,7 @@ def steal_rounds(nodes: DataFrame, p: int = 20, split: str = "random", peer: str
     near_first, gateway, remote_first or pooled (p machines).
     """
     spark = nodes.sparkSession
-    edges = nodes.where("kind <> 'link'").select(F.col("parent_id").alias("up"), "node_id", "size")
+    edges = cut(nodes.where("kind <> 'link'").select(F.col("parent_id").alias("up"), "node_id", "size"))
     queue = cut(edges.where("up is null").select(F.lit(0).alias("worker"), F.lit(0).cast("long").alias("qpos"), "node_id", "size"))
     visits, moves, refusals, rnd = [], [], {}, 0
     in_order = Window.partitionBy("worker").orderBy("qpos", "node_id")

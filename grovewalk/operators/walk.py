@@ -41,7 +41,8 @@ def walk(nodes: DataFrame, roots: DataFrame | None = None, prune: Column | None
     nodes = nodes.where(F.col("kind") != "link") if links == "ignore" else nodes
     stop = (F.lit(False) if prune is None else F.coalesce(prune, F.lit(False))).alias("stop")
     # orphans and loops need no care: a row is only reached through its parent
-    edges = nodes.select(F.col("parent_id").alias("up"), F.col("node_id").alias("id"), *names, stop)
+    # one narrow copy of the edges: every level reads it, none derives the tree anew
+    edges = cut(nodes.select(F.col("parent_id").alias("up"), F.col("node_id").alias("id"), *names, stop))
     first = edges.where(F.col("up").isNull()) if roots is None else edges.join(roots.select(F.col("node_id").alias("r")).distinct(), F.col("id") == F.col("r"), "left_semi")
     path = F.array(F.col("name")).alias("path")
     frontier = cut(first.select("id", F.lit(0).alias("depth"), *names, "stop", *([path] if paths else [])))

@@ -71,15 +71,19 @@ def component_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def traffic(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """tree, nodes, algorithm, messages, bytes, and the dispatcher's over them, for a small and a larger tree."""
-    picks = [CONTENDERS[0], CONTENDERS[2], CONTENDERS[4], CONTENDERS[6]]
+    """tree, nodes, algorithm, discipline, messages, bytes, and the dispatcher's over them, for a small and a larger tree.
+
+    Workers that take the newest item keep short queues and give away the oldest,
+    large subtrees: that is where the bytes are saved.
+    """
+    picks = [CONTENDERS[0], *({"algorithm": a, "discipline": d} | ({"threads": 2} if a == "nps" else {}) for a in ("rps", "nfs", "nps") for d in ("fifo", "lifo"))]
     out = None
     for name in ("catalogue", "calendar"):
         r = run(spark, sf_dir, name, configs([20], [1, 2], contenders=picks))
-        t = r.groupBy("tree", "algorithm").agg(F.max("nodes_visited").alias("nodes"), F.round(F.avg("messages"), 1).alias("messages"), F.round(F.avg("message_bytes"), 1).alias("bytes"))
+        t = r.groupBy("tree", "algorithm", "discipline").agg(F.max("nodes_visited").alias("nodes"), F.round(F.avg("messages"), 1).alias("messages"), F.round(F.avg("message_bytes"), 1).alias("bytes"))
         out = t if out is None else out.unionByName(t)
     base = out.where("algorithm = 'cdp'").select(F.col("tree").alias("bt"), F.col("messages").alias("bm"), F.col("bytes").alias("bb"))
-    return out.join(base, F.col("tree") == F.col("bt")).select("tree", "nodes", "algorithm", "messages", "bytes", F.round(F.col("bm") / F.col("messages"), 3).alias("fewer_messages"), F.round(F.col("bb") / F.col("bytes"), 3).alias("fewer_bytes"))
+    return out.join(base, F.col("tree") == F.col("bt")).select("tree", "nodes", "algorithm", "discipline", "messages", "bytes", F.round(F.col("bm") / F.col("messages"), 3).alias("fewer_messages"), F.round(F.col("bb") / F.col("bytes"), 3).alias("fewer_bytes"))
 
 
 def byte_matrices(spark: SparkSession, sf_dir: str) -> DataFrame:
