@@ -22,6 +22,8 @@ from grovewalk.llm.common import rows_of
 #: At most so many positives and unlabelled documents train, those with the smallest hash of their id, each of at most so many characters.
 POSITIVES, UNLABELLED, SAMPLE_CHARS = 2000, 6000, 20_000
 WORDS = 2048
+#: A word is a feature if positives have it more often, in three documents at least, with this chi-square.
+SIGNIFICANT = 30.0
 _words = regex.compile(r"\p{L}+").findall
 
 
@@ -41,7 +43,7 @@ class ToxicModel:
 
 
 def choose_words(positive: list[set[str]], unlabelled: list[set[str]], most: int = WORDS) -> list[str]:
-    """The words that tell positives from unlabelled documents best, by their chi-square."""
+    """The words that positives have significantly more often than unlabelled documents, the best by chi-square first."""
     p, u = Counter(w for s in positive for w in s), Counter(w for s in unlabelled for w in s)
     n, m = max(1, len(positive)), max(1, len(unlabelled))
 
@@ -50,8 +52,8 @@ def choose_words(positive: list[set[str]], unlabelled: list[set[str]], most: int
         share = (a + b) / (n + m)
         return (a / n - b / m) ** 2 * n * m / ((n + m) * share * max(1e-9, 1 - share))
 
-    seen = [w for w in (p + u) if p[w] + u[w] >= 3 and p[w] >= 2]
-    return sorted(seen, key=lambda w: (-chi(w), w))[:most]
+    found = {w: chi(w) for w in p if p[w] >= 3 and p[w] / n > u[w] / m}
+    return sorted((w for w, c in found.items() if c >= SIGNIFICANT), key=lambda w: (-found[w], w))[:most]
 
 
 def _design(docs: list[set[str]], index: dict[str, int]) -> np.ndarray:
@@ -66,7 +68,7 @@ def nn_pu_risk(zp: np.ndarray, zu: np.ndarray, prior: float) -> tuple[float, flo
     return prior * np.logaddexp(0, -zp).mean(), np.logaddexp(0, zu).mean() - prior * np.logaddexp(0, zp).mean()
 
 
-def fit(positive: list[set[str]], unlabelled: list[set[str]], prior: float, steps: int = 400, rate: float = 0.05, l1: float = 2e-4, back: float = 1.0) -> ToxicModel:
+def fit(positive: list[set[str]], unlabelled: list[set[str]], prior: float, steps: int = 400, rate: float = 0.05, l1: float = 4e-3, back: float = 1.0) -> ToxicModel:
     """Weights by Adam on the non-negative risk, with soft thresholds that keep most weights at 0."""
     if not positive or not unlabelled:
         return ToxicModel({}, np.zeros(0), -30.0)
