@@ -94,3 +94,24 @@ def exactly_once(visits: DataFrame, nodes: DataFrame) -> DataFrame:
     """One row: missing and extra visits; both are 0 if every node was visited once."""
     v, n = visits.select("node_id"), nodes.select("node_id")
     return n.exceptAll(v).agg(F.count(F.lit(1)).alias("missing")).crossJoin(v.exceptAll(n).agg(F.count(F.lit(1)).alias("extra")))
+
+
+def copy_plan(walked_paths: DataFrame, target: str, seg_bytes: int = 1 << 20) -> DataFrame:
+    """source, destination, offset, bytes: what a copy of all files has to do, large files in segments."""
+    files = walked_paths.where("kind = 'file'").withColumn("source", F.array_join("path", "/"))
+    n = F.greatest(F.ceil(F.col("size") / seg_bytes), F.lit(1)).cast("int")
+    s = files.select("source", "size", F.explode(F.sequence(F.lit(0), n - 1)).alias("seg"))
+    at = F.col("seg").cast("long") * seg_bytes
+    return s.select("source", F.concat(F.lit(target + "/"), "source").alias("destination"), at.alias("offset"), F.least(F.lit(seg_bytes).cast("long"), F.col("size") - at).alias("bytes"))
+
+
+def tree_stats(walked: DataFrame) -> DataFrame:
+    """One row: nodes, files, bytes, height."""
+    return walked.agg(F.count(F.lit(1)).alias("nodes"), F.count_if(F.col("kind") == "file").alias("files"), F.sum("size").alias("bytes"), F.max("depth").alias("height"))
+
+
+def recent_activity(events: DataFrame, key: str, seconds_of, span: int = 3600) -> DataFrame:
+    """Events with n: how many of the same key lie within the span before, themselves included."""
+    from pyspark.sql import Window
+
+    return events.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy(key).orderBy(seconds_of).rangeBetween(-span, 0)))

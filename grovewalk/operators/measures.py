@@ -99,3 +99,32 @@ def fewest_workers(runs: DataFrame, tolerance: float = 0.1) -> DataFrame:
     one = mean.withColumn("w", F.col("t") * F.col("p")).groupBy("algorithm").agg(F.min("w").alias("w"))
     few = best.groupBy("algorithm").agg(F.min("p").alias("p"), F.min_by("t", "p").alias("t"))
     return few.join(one, "algorithm").select("algorithm", "p", F.round("t", 6).alias("run_time"), F.round(F.col("w") / (F.col("t") * F.col("p")), 6).alias("efficiency"))
+
+
+def split_stats(splits: DataFrame) -> DataFrame:
+    """run_id, splits, mean and median sizes before, kept and given."""
+    mean = lambda c: F.round(F.avg(c), 4).alias(c)
+    return splits.groupBy("run_id").agg(F.count(F.lit(1)).alias("splits"), mean("len_before"), mean("kept"), mean("given"), F.percentile_approx("given", 0.5).alias("median_given"))
+
+
+def termination_stats(messages: DataFrame, visits: DataFrame) -> DataFrame:
+    """run_id, tokens, black_tokens, last_visit, stopped_at, delay from the logs of runs."""
+    m = messages.groupBy("run_id").agg(F.count_if(F.col("msg_kind") == "token").alias("tokens"), F.count_if(F.col("token_colour") == "black").alias("black_tokens"), F.min(F.when(F.col("msg_kind") == "stop", F.col("vtime"))).alias("stopped_at"))
+    v = visits.groupBy(F.col("run_id").alias("r")).agg(F.max("vtime").alias("last_visit"))
+    return m.join(v, F.col("run_id") == F.col("r")).select("run_id", "tokens", "black_tokens", F.round("last_visit", 6).alias("last_visit"), F.round("stopped_at", 6).alias("stopped_at"), F.round(F.col("stopped_at") - F.col("last_visit"), 6).alias("delay"))
+
+
+def report_pivot(runs: DataFrame, value: str = "run_time") -> DataFrame:
+    """A row for each number of processes, a column for each scheduler and cut: the mean of a measure."""
+    names = [f"{a}_{s}" for a in ("cdp", "cdk", "rps", "nfs", "nps") for s in ("random", "half") if not (a in ("cdp", "cdk") and s == "half")]
+    r = runs.withColumn("scheduler", F.concat_ws("_", "algorithm", "split"))
+    return r.groupBy("p").pivot("scheduler", names).agg(F.round(F.avg(value), 3))
+
+
+def byte_total(messages: DataFrame) -> DataFrame:
+    return messages.agg(F.count(F.lit(1)).alias("messages"), F.sum("bytes").alias("bytes"), F.round(F.log10(F.count(F.lit(1))), 6).alias("log_messages"))
+
+
+def width_histogram(shares: DataFrame, low: float, high: float, buckets: int) -> DataFrame:
+    """Workers in equal buckets between two shares; 0 and buckets + 1 hold what lies outside."""
+    return shares.groupBy(F.width_bucket("share", F.lit(low), F.lit(high), F.lit(buckets)).cast("int").alias("bucket")).agg(F.count(F.lit(1)).alias("workers"))

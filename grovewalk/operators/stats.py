@@ -123,3 +123,37 @@ def digest_tree(walked: DataFrame) -> DataFrame:
     from grovewalk.functions.draws import draw
 
     return walked.agg(F.count(F.lit(1)).alias("n"), F.sum(draw("visit", F.col("node_id"), F.col("depth"))).cast("long").alias("digest"))
+
+
+def audit(nodes: DataFrame) -> DataFrame:
+    """problem, node_id: nodes whose parent is no node, and ids that occur twice."""
+    return orphans(nodes).select(F.lit("orphan").alias("problem"), "node_id").unionByName(duplicate_ids(nodes).select(F.lit("duplicate id").alias("problem"), "node_id"))
+
+
+def children_arrays(nodes: DataFrame) -> DataFrame:
+    """parent_id, children: their ids in order. A directory's array is bounded by its fan-out; cut huge ones with leaf_blocks first."""
+    return nodes.where("parent_id is not null").groupBy("parent_id").agg(F.array_sort(F.collect_list("node_id")).alias("children"))
+
+
+def leaf_blocks(nodes: DataFrame, most: int = 100_000) -> DataFrame:
+    """parent_id, block, files, bytes: the files of each directory in blocks of about `most`, dealt by a hash of the id, so that no row grows with a directory."""
+    files = nodes.where("kind = 'file'")
+    k = files.groupBy(F.col("parent_id").alias("p")).agg(F.ceil(F.count(F.lit(1)) / most).cast("int").alias("k"))
+    dealt = files.join(k, F.col("parent_id") == F.col("p")).select("parent_id", F.pmod(F.xxhash64("node_id"), F.col("k")).cast("int").alias("block"), "size")
+    return dealt.groupBy("parent_id", "block").agg(F.count(F.lit(1)).alias("files"), F.sum("size").alias("bytes"))
+
+
+def approx_percentiles(nodes: DataFrame, shares: tuple[float, ...] = (0.5, 0.9), accuracy: int = 10_000) -> DataFrame:
+    return nodes.where("kind = 'file'").agg(*[F.percentile_approx("size", q, accuracy).alias(f"p{round(q * 100)}") for q in shares])
+
+
+def owners(df: DataFrame, column: str, rsd: float = 0.02) -> DataFrame:
+    """Distinct values, by sketch and exactly."""
+    return df.agg(F.approx_count_distinct(column, rsd).alias("approx"), F.count_distinct(column).alias("exact"))
+
+
+def sample_subtrees(walked_ids: DataFrame, level: int, one_in: int, seed: str = "sample") -> DataFrame:
+    """Whole subtrees below a level, one in so many by a draw on their top."""
+    from grovewalk.functions.draws import draw
+
+    return walked_ids.where((F.size("id_path") > level) & (draw(seed, F.try_element_at("id_path", F.lit(level + 1))) % one_in == 0))

@@ -14,7 +14,7 @@ from grovewalk.operators.walk import cut, preorder_rank, walk, walk_doubling, wa
 from grovewalk.plans import workloads
 from grovewalk.plans.tree_sql import CODE, HARD_LINKS, TREE_SQL, nodes as nodes_sql, walked
 from grovewalk.protocol.sim import DEFAULTS
-from grovewalk.sources.trees import load, hard_links, page_links, tree, url_steps
+from grovewalk.sources.trees import hard_links, load, page_links, star, tree, url_steps
 from grovewalk.streaming import streams
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -307,7 +307,7 @@ query("comm_balance", f"WITH {nodes_sql('star')}, {_MESSAGES}, g AS (SELECT a.i
 query("message_locality", f"WITH {nodes_sql('star')}, m AS (SELECT parent_id % {P} // 2 = node_id % {P} // 2 AS local, CASE WHEN kind = 'dir' THEN 'work' ELSE 'deny' END AS msg_kind, CAST(16 + length(name) AS BIGINT) AS bytes FROM nodes WHERE parent_id IS NOT NULL AND parent_id % {P} <> node_id % {P}) SELECT local, msg_kind, count(*) AS messages, CAST(sum(bytes) AS BIGINT) AS bytes, CAST(grouping(local, msg_kind) AS INTEGER) AS gid FROM m GROUP BY CUBE (local, msg_kind)")(
     lambda s, d: measures.message_totals(tree(s, d, "star").where(f"parent_id is not null and parent_id % {P} <> node_id % {P}").select(F.expr(f"parent_id % {P} div 2 = node_id % {P} div 2").alias("local"), F.when(F.col("kind") == "dir", "work").otherwise("deny").alias("msg_kind"), (F.lit(16) + F.length("name")).cast("long").alias("bytes")))
 )
-query("message_total", f"WITH {nodes_sql('star')}, {_MESSAGES} SELECT count(*) AS messages, CAST(sum(bytes) AS BIGINT) AS bytes, round(log10(count(*)), 6) AS log_messages FROM messages")(lambda s, d: _messages(s, d).agg(F.count(F.lit(1)).alias("messages"), F.sum("bytes").alias("bytes"), F.round(F.log10(F.count(F.lit(1))), 6).alias("log_messages")))
+query("message_total", f"WITH {nodes_sql('star')}, {_MESSAGES} SELECT count(*) AS messages, CAST(sum(bytes) AS BIGINT) AS bytes, round(log10(count(*)), 6) AS log_messages FROM messages")(lambda s, d: measures.byte_total(_messages(s, d)))
 query("fruitless_streaks", "WITH r AS (SELECT user_id % 20 AS src, event_id AS seq, event_type = 'purchase' AS fruitful FROM events), k AS (SELECT *, sum(CAST(fruitful AS INTEGER)) OVER (PARTITION BY src ORDER BY seq) AS k FROM r), t AS (SELECT src, k, count(*) AS n FROM k WHERE NOT fruitful GROUP BY 1, 2) SELECT src, count(*) AS streaks, max(n) AS longest FROM t GROUP BY src")(
     lambda s, d: measures.fruitless_streaks(load(s, d, "events", "user_id", "event_id", "event_type").select((F.col("user_id") % 20).alias("src"), F.col("event_id").alias("seq"), (F.col("event_type") == "purchase").alias("fruitful")))
 )
@@ -377,12 +377,12 @@ query("last_event_asof", "SELECT o.o_orderkey, e.event_id FROM (SELECT o_orderke
 )
 query("json_props", "SELECT event_type, CAST(CAST(props->>'$.k' AS INTEGER) // 10 AS BIGINT) AS k10, count(*) AS n FROM events GROUP BY 1, 2")(lambda s, d: load(s, d, "events", "event_type", "props").select("event_type", F.floor(F.from_json("props", "k int")["k"] / 10).alias("k10")).groupBy("event_type", "k10").agg(F.count(F.lit(1)).alias("n")))
 query("events_last_hour", "SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")(
-    lambda s, d: load(s, d, "events", "event_id", "event_type", "ts").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy(F.expr(SECONDS)).rangeBetween(-3600, 0)).alias("n"))
+    lambda s, d: callbacks.recent_activity(load(s, d, "events", "event_id", "event_type", "ts"), "event_type", F.expr(SECONDS)).select("event_id", "n")
 )
 query("first_last_event", "SELECT user_id, arg_min(event_id, ts) AS first, arg_max(event_id, ts) AS last FROM events GROUP BY user_id")(
     lambda s, d: load(s, d, "events", "user_id", "event_id", "ts").select("user_id", F.first_value("event_id").over(Window.partitionBy("user_id").orderBy("ts")).alias("first"), F.last_value("event_id").over(Window.partitionBy("user_id").orderBy("ts").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")).distinct()
 )
-query("approx_owners")(lambda s, d: load(s, d, "lineitem", "l_partkey", "l_suppkey").agg(F.approx_count_distinct("l_partkey", 0.02).alias("approx"), F.count_distinct("l_partkey").alias("exact")))
+query("approx_owners")(lambda s, d: stats.owners(load(s, d, "lineitem", "l_partkey"), "l_partkey"))
 query("path_parts", r"SELECT page_id, regexp_replace(u, '/?[^/]*$', '') AS dir, split_part(u, '/', -1) AS base, lower(regexp_extract(split_part(u, '/', -1), '\.([^.]+)$', 1)) AS ext FROM (SELECT page_id, regexp_replace(regexp_replace(regexp_replace(url, '^[a-z]+://[^/?#]*', ''), '[?#].*$', ''), '/$', '') AS u FROM pages)")(
     lambda s, d: load(s, d, "pages", "page_id", "url").withColumn("u", scalars.url_path(F.col("url"))).select("page_id", scalars.dirname(F.col("u")).alias("dir"), scalars.basename(F.col("u")).alias("base"), scalars.extension(F.col("u")).alias("ext"))
 )
@@ -393,7 +393,27 @@ query("array_path_ops", r"""WITH p AS (SELECT page_id, list_concat(list_reverse(
 query("map_meta_ops", "SELECT source, string_agg(lang || '=' || n, ',' ORDER BY lang) AS langs, CAST(max(n) AS BIGINT) AS most FROM (SELECT source, lang, count(*) AS n FROM documents GROUP BY 1, 2) t GROUP BY source")(
     lambda s, d: load(s, d, "documents", "source", "lang").groupBy("source", "lang").agg(F.count(F.lit(1)).alias("n")).groupBy("source").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("lang", "n")))).alias("m")).select("source", F.array_join(F.transform(F.map_entries("m"), lambda e: F.concat(e["key"], F.lit("="), e["value"].cast("string"))), ",").alias("langs"), F.array_max(F.map_values("m")).alias("most"))
 )
-query("sample_subtrees", walked("star") + f"SELECT node_id, depth FROM w WHERE len(path) > 3 AND {draw_sql(chr(39) + 'sample' + chr(39), 'path[4]')} % 10 = 0")(lambda s, d: stats.id_paths(tree(s, d, "star")).where((F.size("id_path") > 3) & (draw("sample", F.try_element_at("id_path", F.lit(4))) % 10 == 0)).select("node_id", "depth"))
+query("sample_subtrees", walked("star") + f"SELECT node_id, depth FROM w WHERE len(path) > 3 AND {draw_sql(chr(39) + 'sample' + chr(39), 'path[4]')} % 10 = 0")(lambda s, d: stats.sample_subtrees(stats.id_paths(tree(s, d, "star")), 3, 10).select("node_id", "depth"))
+
+query("tree_star_suppliers", f"SELECT count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM ({TREE_SQL['star']} UNION ALL SELECT {6 * CODE} + s_suppkey, {2 * CODE} + s_nationkey, s_name, 'file', CAST(round(s_acctbal * 100) AS BIGINT), CAST(NULL AS TIMESTAMP) FROM supplier) t")(
+    lambda s, d: star(s, d, suppliers=True).agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
+)
+query("audit", f"WITH {nodes_sql('star')}, c AS (SELECT * FROM nodes WHERE node_id NOT BETWEEN {3 * CODE} AND {3 * CODE + 20} UNION ALL SELECT * FROM nodes WHERE node_id BETWEEN {2 * CODE} AND {2 * CODE + 3}) SELECT 'orphan' AS problem, node_id FROM c WHERE parent_id IS NOT NULL AND parent_id NOT IN (SELECT node_id FROM c) UNION ALL SELECT 'duplicate id', node_id FROM c GROUP BY node_id HAVING count(*) > 1")(
+    lambda s, d: stats.audit(tree(s, d, "star").where(~F.col("node_id").between(3 * CODE, 3 * CODE + 20)).unionByName(tree(s, d, "star").where(F.col("node_id").between(2 * CODE, 2 * CODE + 3))))
+)
+query("children_arrays", f"WITH {nodes_sql('catalogue')} SELECT parent_id, string_agg(CAST(node_id AS VARCHAR), ',' ORDER BY node_id) AS children FROM nodes WHERE parent_id IS NOT NULL GROUP BY parent_id")(lambda s, d: stats.children_arrays(tree(s, d, "catalogue")).select("parent_id", F.array_join(F.transform("children", lambda x: x.cast("string")), ",").alias("children")))
+query("leaf_blocks", f"WITH {nodes_sql('flat')} SELECT parent_id, count(*) AS files, CAST(sum(size) AS BIGINT) AS bytes FROM nodes WHERE kind = 'file' GROUP BY parent_id")(lambda s, d: stats.leaf_blocks(tree(s, d, "flat"), 50).groupBy("parent_id").agg(F.sum("files").alias("files"), F.sum("bytes").alias("bytes")))
+query("copy_plan", walked("shelf") + ", g AS (SELECT list_aggregate(names, 'string_agg', '/') AS source, size, unnest(range(0, greatest(1, CAST(ceil(size / 4096) AS BIGINT)))) AS seg FROM w WHERE kind = 'file') SELECT source, 'archive/' || source AS destination, seg * 4096 AS \"offset\", least(4096, size - seg * 4096) AS bytes FROM g")(lambda s, d: callbacks.copy_plan(walk(tree(s, d, "shelf"), paths=True), "archive", 4096))
+query("tree_stats", walked("web") + "SELECT count(*) AS nodes, count(*) FILTER (kind = 'file') AS files, CAST(sum(size) AS BIGINT) AS bytes, max(depth) AS height FROM w")(lambda s, d: callbacks.tree_stats(walk(tree(s, d, "web"))))
+query("approx_percentiles")(lambda s, d: stats.approx_percentiles(tree(s, d, "shelf")))
+query("share_width_histogram", f"WITH {_VISITS}, b AS (SELECT CAST(CASE WHEN share < 4.0 THEN 0 WHEN share >= 6.0 THEN 11 ELSE floor((share - 4.0) / 0.2) + 1 END AS INTEGER) AS bucket FROM shares) SELECT bucket, count(*) AS workers FROM b GROUP BY bucket")(lambda s, d: measures.width_histogram(measures.work_share(_visits(s, d)), 4.0, 6.0, 10))
+query("report_pivot")(lambda s, d: measures.report_pivot(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([8, 16], [1]))))
+query("split_stats")(lambda s, d: measures.split_stats(_protocol(s, d, PROTOCOLS["rps"], "splits", "catalogue")))
+query("termination_stats")(lambda s, d: measures.termination_stats(_protocol(s, d, PROTOCOLS["rps"], "messages", "catalogue"), _protocol(s, d, PROTOCOLS["rps"], "visits", "catalogue")))
+query("speedup")(lambda s, d: measures.speedup(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([8, 40], [1]))))
+query("stability")(lambda s, d: measures.stability(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([16]))))
+query("fewest_workers")(lambda s, d: measures.fewest_workers(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([4, 8, 16, 32], [1]))))
+query("fs_listing")(workloads.real_listing)
 
 # -- streams ---------------------------------------------------------------------------------
 
