@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import dataclasses
 import itertools
 
 import pandas as pd
@@ -38,13 +39,14 @@ def simulate_grid(spark, tree: Tree, configs: list[dict], what: str = "summary")
     Summaries, matrices and shares are made inside the group: p * p cells a run at
     most leave Python. The tree is broadcast: pack_tree has bounded it.
     """
-    held = spark.sparkContext.broadcast(tree)
+    # plain arrays: workers need not be able to import this package
+    held = spark.sparkContext.broadcast(tuple(getattr(tree, f.name) for f in dataclasses.fields(Tree)))
     trace = what in ("visits", "messages", "splits")
     names = schema_names = [c.strip().split(" ")[0] for c in WHAT[what].split(",")]
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         k = int(pdf.run_id.iloc[0])
-        r = simulate(held.value, configs[k], trace)
+        r = simulate(Tree(*held.value), configs[k], trace)
         if what == "summary":
             rows = [r.result()]
         elif what == "matrix":
