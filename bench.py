@@ -44,11 +44,11 @@ def main() -> None:
     n = nodes.count()
     r = timed("steal_rounds", lambda: steal_rounds(nodes, p=20))
     packed = timed("pack_tree", lambda: runs.pack_tree(nodes))
-    grid = workloads.configs([20, 40], [1], contenders=[c | {"discipline": "lifo"} for c in workloads.CONTENDERS if c["algorithm"] != "cdk" and c.get("split") != "half"])
+    grid = workloads.configs([20, 40, 64], [1], contenders=[c | {"discipline": "lifo"} for c in workloads.CONTENDERS if c["algorithm"] != "cdk" and c.get("split") != "half"])
     rows = timed("protocol_grid", lambda: runs.simulate_grid(spark, packed, grid).collect())
     by = {(x["algorithm"], x["p"] * (x["threads"] if x["algorithm"] == "nps" else 1)): x for x in rows}
     ratios = {}
-    for p in (20, 40):
+    for p in (20, 40, 64):
         base = by["cdp", p]
         for a in ("rps", "nfs", "nps"):
             x = by[a, p]

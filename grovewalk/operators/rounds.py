@@ -62,8 +62,8 @@ def plan_moves(sizes: dict[int, int], p: int, split: str, peer: str, rnd: int, s
 def steal_rounds(nodes: DataFrame, p: int = 20, split: str = "random", peer: str = "random", quantum: int | None = None, seed: int = 1, per_node: int = 2, max_rounds: int = 500) -> Rounds:
     """Visit every node that the root reaches exactly once, by p workers that start with the root at worker 0.
 
-    quantum: items that a worker explores in a round; by default half of what each
-    would have if all pending items were dealt evenly, 256 at least. peer: random,
+    quantum: items that a worker explores in a round; by default what each would
+    have if all pending items were dealt evenly, 256 at least. peer: random,
     near_first, gateway, remote_first or pooled (p machines).
     """
     spark = nodes.sparkSession
@@ -76,7 +76,7 @@ def steal_rounds(nodes: DataFrame, p: int = 20, split: str = "random", peer: str
         if rnd > max_rounds:
             raise RuntimeError(f"not done after {max_rounds} rounds")
         plan = plan_moves(sizes, p, split, peer, rnd, seed, refusals, per_node)
-        many = quantum or max(256, -(-sum(sizes.values()) // (2 * p)))
+        many = quantum or max(256, -(-sum(sizes.values()) // p))
         if plan:
             cuts = F.broadcast(spark.createDataFrame(plan, "victim int, lo long, hi long, thief int"))  # a row a worker at most
             at = queue.withColumn("pos", F.row_number().over(in_order))
