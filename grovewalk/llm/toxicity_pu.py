@@ -116,7 +116,8 @@ def train(docs: DataFrame, labels: DataFrame, learns: Column | None = None) -> T
     some = _first_ids(fits.where(learns), UNLABELLED)
     # both samples are bounded, so both are broadcast
     sample = fits.join(F.broadcast(toxic.select("doc_id", F.lit(1).alias("set")).unionByName(some.select("doc_id", F.lit(0).alias("set")))), "doc_id").select("set", "text").collect()
-    sets = {k: sorted((words_of(r["text"]) for r in sample if r["set"] == k), key=lambda s: (len(s), min(s, default=""))) for k in (0, 1)}
+    one: dict[str, str] = {}  # one string for each word, however many documents have it
+    sets = {k: sorted(({one.setdefault(w, w) for w in words_of(r["text"])} for r in sample if r["set"] == k), key=lambda s: (len(s), min(s, default=""))) for k in (0, 1)}
     return fit(sets[1], sets[0], min(0.95, max(1e-3, float(share))))
 
 
