@@ -19,7 +19,7 @@ from grovewalk.llm.common import rows_of
 
 BUCKETS = 1 << 13
 #: Training takes at most so many documents of a language, those with the smallest hash of their id, of at most so many characters.
-SAMPLE_PER_LANGUAGE = 700
+SAMPLE_PER_LANGUAGE = 500
 SAMPLE_CHARS = 20_000
 #: Score of a duel won by margin m: 1 / (1 + exp(-STEEPNESS m)).
 STEEPNESS = 4.0
