@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grovewalk import schema
+from grovewalk.operators.walk import cut
 from grovewalk.protocol.sim import DEFAULTS, Tree, request_list, simulate
 
 #: A tree of more nodes is not replayed: use the rounds over tables. The limit bounds what the driver and each worker hold.
@@ -19,10 +20,11 @@ WHAT = {"summary": schema.RUN, "matrix": schema.MATRIX, "shares": schema.SHARE,
 
 def pack_tree(nodes: DataFrame, limit: int = MAX_SIM_NODES) -> Tree:
     """The tree as arrays, after a check of its size."""
-    n = nodes.count()
+    narrow = cut(nodes.where("kind <> 'link'").select("node_id", F.coalesce("parent_id", F.lit(-1)).alias("parent_id"), (F.col("kind") == "dir").alias("is_dir"), "size", F.octet_length("name").alias("name_bytes")))
+    n = narrow.count()
     if n > limit:
         raise ValueError(f"{n} nodes; the protocol model takes {limit}: use steal_rounds")
-    rows = nodes.where("kind <> 'link'").select("node_id", F.coalesce("parent_id", F.lit(-1)).alias("parent_id"), (F.col("kind") == "dir").alias("is_dir"), "size", F.octet_length("name").alias("name_bytes")).toPandas()
+    rows = narrow.toPandas()
     return Tree.pack(rows.node_id, rows.parent_id, rows.is_dir, rows["size"], rows.name_bytes.fillna(0))
 
 

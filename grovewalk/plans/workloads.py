@@ -87,16 +87,19 @@ def traffic(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def byte_matrices(spark: SparkSession, sf_dir: str) -> DataFrame:
-    grid = configs([20], [1], contenders=[CONTENDERS[0], CONTENDERS[2], CONTENDERS[4], CONTENDERS[6]])
+    """algorithm, src, dst, messages, bytes for 20 threads; workers take their newest item."""
+    grid = [c | {"discipline": "lifo"} for c in configs([20], [1], contenders=[CONTENDERS[0], CONTENDERS[2], CONTENDERS[4], CONTENDERS[6]])]
     names = F.array(*[F.lit(c["algorithm"]) for c in grid])
     m = run(spark, sf_dir, "calendar", grid, "matrix")
     return m.select(F.element_at(names, F.col("run_id") + 1).alias("algorithm"), "src", "dst", "messages", "bytes")
 
 
 def work_distribution(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """algorithm, split, span and extremes of the shares of 20 threads."""
-    r = _threads(run(spark, sf_dir, "calendar", configs([20], contenders=CONTENDERS[2:])))
-    return r.groupBy("algorithm", "split").agg(F.round(F.avg("share_span"), 4).alias("span"), F.round(F.max("share_max"), 4).alias("most"), F.round(F.min("share_min"), 4).alias("least"))
+    """algorithm, split, discipline, span and extremes of the shares of 20 threads; threads of a pool share its work evenly."""
+    grid = [c | {"discipline": d} for c in configs([20], contenders=CONTENDERS[2:]) for d in ("fifo", "lifo")]
+    r = run(spark, sf_dir, "calendar", grid)
+    each = F.when(F.col("algorithm") == "nps", F.col("threads")).otherwise(1)
+    return r.groupBy("algorithm", "split", "discipline").agg(F.round(F.avg(F.col("share_span") / each), 4).alias("span"), F.round(F.max(F.col("share_max") / each), 4).alias("most"), F.round(F.min(F.col("share_min") / each), 4).alias("least"))
 
 
 def cuts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -183,7 +186,7 @@ def cost_curves(spark: SparkSession, sf_dir: str) -> DataFrame:
 def rounds_against_static(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Largest share over the mean by rounds of stealing and by dealing whole subtrees."""
     n = tree(spark, sf_dir, "catalogue")
-    a = measures.work_share(rounds.steal_rounds(n, p=16).visits).select(F.lit("rounds").alias("how"), "n")
+    a = measures.work_share(rounds.steal_rounds(n, p=16, quantum=100).visits).select(F.lit("rounds").alias("how"), "n")
     b = baselines.static_partition(stats.id_paths(n), 16).select(F.lit("static").alias("how"), "n")
     return a.unionByName(b).groupBy("how").agg(F.round(F.max("n") * 16 / F.sum("n"), 4).alias("imbalance"))
 
