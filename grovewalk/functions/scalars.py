@@ -43,7 +43,7 @@ def gini(x: Column) -> Column:
 
 
 def register(spark: SparkSession) -> None:
-    """SQL names: msg_cost(units, alpha, beta), hop_distance(machine, machine), draw(text), and the table function segments(size, piece)."""
+    """SQL names: msg_cost(units, alpha, beta), hop_distance(machine, machine), draw(text), and the table functions segments(size, piece) and list_children(path), the latter of folders that all executors can open."""
     from pyspark.sql.functions import udtf
 
     from grovewalk.protocol.sim import hop_distance
@@ -59,3 +59,15 @@ def register(spark: SparkSession) -> None:
                 yield i, min(piece, size - i * piece)
 
     spark.udtf.register("segments", Segments)
+
+    @udtf(returnType="name string, kind string, size bigint")
+    class ListChildren:
+        def eval(self, path: str):
+            import os
+
+            with os.scandir(path) as found:
+                for e in sorted(found, key=lambda e: e.name):
+                    kind = "link" if e.is_symlink() else "dir" if e.is_dir() else "file"
+                    yield e.name, kind, e.stat(follow_symlinks=False).st_size if kind == "file" else 0
+
+    spark.udtf.register("list_children", ListChildren)

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from grovewalk.functions import cost, scalars
-from grovewalk.functions.draws import draw, draw_sql
+from grovewalk.functions.draws import draw_sql
 from grovewalk.operators import baselines, callbacks, measures, ring, rounds, runs, split, stats, topology
 from grovewalk.operators.walk import cut, preorder_rank, walk, walk_doubling, walk_sql, with_links
 from grovewalk.plans import workloads

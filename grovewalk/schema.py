@@ -1,8 +1,5 @@
 """Fixed schemas; nothing is inferred from data."""
 
-
-
-
 NODE = "tree string, node_id long, parent_id long, name string, kind string, size long, mtime timestamp"
 WORKER = "rank int, machine string, net_no long, group_no int, local_rank int, is_leader boolean, x int, y int, z int"
 QUEUE = "worker int, qpos long, node_id long, kind string, size long"

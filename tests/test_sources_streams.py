@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from grovewalk import schema
 from grovewalk.functions import scalars
-from grovewalk.operators import callbacks, stats
+from grovewalk.operators import callbacks, runs, stats
 from grovewalk.operators.walk import walk
 from grovewalk.sources import filetree
 from grovewalk.sources.trees import TREES, load, tree
@@ -77,8 +77,11 @@ def test_sinks(spark, small, tmp_path):
     spark.sql("DROP TABLE bucketed_nodes")
 
 
-def test_functions(spark):
+def test_functions(spark, tmp_path):
     scalars.register(spark)
+    (tmp_path / "d").mkdir()
+    (tmp_path / "f").write_text("123")
+    assert [tuple(r) for r in spark.sql(f"SELECT * FROM list_children('{tmp_path}')").collect()] == [("d", "dir", 0), ("f", "file", 3)]
     assert spark.sql("SELECT msg_cost(3, 0.5, 0.1)").first()[0] == pytest.approx(0.8)
     assert spark.sql("SELECT hop_distance(0, 5)").first()[0] == 2
     assert spark.sql("SELECT draw('a/b') < 4294967296").first()[0]
@@ -87,6 +90,17 @@ def test_functions(spark):
     assert [tuple(r) for r in p.select(scalars.dirname(F.col("p")), scalars.basename(F.col("p")), scalars.extension(F.col("p"))).collect()] == [("/a/b", "c.TXT", "txt"), ("", "x", ""), (None, None, None)]
 
 
+def test_recommended_schedulers():
+    assert runs.recommend(16, 100, 9) == "nps" and runs.recommend(1, 100, 9) == "nfs" and runs.recommend(1, 3, 1) == "rps"
+
+
+def test_run_logs_append(spark, small, tmp_path):
+    r = runs.simulate_grid(spark, runs.pack_tree(tree(spark, small, "flat")), runs.grid(algorithm=["rps", "cdp"], p=3))
+    filetree.save_run(r, str(tmp_path / "runs"))
+    filetree.save_run(r, str(tmp_path / "runs"))
+    assert spark.read.parquet(str(tmp_path / "runs")).count() == 4
+
+
 def test_visitors(spark, small):
     w = walk(tree(spark, small, "flat"))
 
