@@ -22,7 +22,7 @@ from grovewalk.llm.common import rows_of
 #: Pieces that are kept with their ids; beyond, the store starts anew. It changes no result.
 STORE_PIECES = 400_000
 #: Pieces are indexed together up to about so many bytes.
-BLOCK_BYTES = 4_000_000
+BLOCK_BYTES = 1_000_000
 
 # How the vocabulary file writes bytes as printable characters, and
 # the pattern that cuts texts into pieces.
