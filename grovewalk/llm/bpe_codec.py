@@ -11,7 +11,6 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
-from collections import defaultdict
 
 import pyarrow as pa
 import regex
@@ -24,6 +23,9 @@ STORE_PIECES = 400_000
 #: Pieces are indexed together up to about so many bytes.
 BLOCK_BYTES = 1_000_000
 
+#: Pairs of ids are keyed as one number; ids are smaller than two to this power.
+PAIR_SHIFT = 24
+
 # How the vocabulary file writes bytes as printable characters, and
 # the pattern that cuts texts into pieces.
 PRINTABLE = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -49,7 +51,8 @@ class PairIndexBpe:
             if len(b) == 1 and i not in self.special.values():
                 self.byte_id[b[0]] = i
         pairs = (m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"])
-        self.ranks = {(vocab[a], vocab[b]): (rank, vocab[a + b]) for rank, (a, b) in enumerate(pairs)}
+        self.pair_of = [(vocab[a], vocab[b], vocab[a + b]) for a, b in pairs]
+        self.ranks = {(left << PAIR_SHIFT) | right: rank for rank, (left, right, _) in enumerate(self.pair_of)}
         self.cut_pieces = regex.compile(PATTERN).findall
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")").split if self.special else None
         self.known: dict[str, tuple[int, ...]] = {}
@@ -60,41 +63,41 @@ class PairIndexBpe:
         for p in pieces:
             ids += map(self.byte_id.__getitem__, p)
             ids.append(-1)  # no pair spans two pieces
-        n, ranks = len(ids), self.ranks
+        n, rank_of, pair_of = len(ids), self.ranks.get, self.pair_of
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        places: dict[tuple[int, int], list[int]] = defaultdict(list)
-        for i, pair in enumerate(zip(ids, ids[1:])):
-            places[pair].append(i)
-        active = [(ranks[p], p) for p in places if p in ranks]
+        places: dict[int, list[int]] = {}  # by rank; a pair without a rank is never merged
+        for i, rank in enumerate(map(rank_of, [(a << PAIR_SHIFT) | b for a, b in zip(ids, ids[1:])])):
+            if rank is not None:
+                places.setdefault(rank, []).append(i)
+        active = list(places)
         heapq.heapify(active)
-        queued = {p for _, p in active}
         while active:
-            (_, merged), pair = heapq.heappop(active)
-            queued.discard(pair)
-            left, right = pair
-            for i in sorted(places.pop(pair)):
+            rank = heapq.heappop(active)
+            left, right, merged = pair_of[rank]
+            for i in sorted(places.pop(rank)):
                 j = after[i]
                 if ids[i] != left or j >= n or ids[j] != right:
                     continue
-                k = after[j]
                 ids[i], ids[j] = merged, -2
-                after[i] = k
+                after[i] = k = after[j]
                 h = before[i]
                 if k < n:
                     before[k] = i
-                    new = (merged, ids[k])
-                    if new in ranks:
-                        places[new].append(i)
-                        if new not in queued:
-                            queued.add(new)
-                            heapq.heappush(active, (ranks[new], new))
+                    new = rank_of((merged << PAIR_SHIFT) | ids[k])
+                    if new is not None:
+                        if new in places:
+                            places[new].append(i)
+                        else:
+                            places[new] = [i]
+                            heapq.heappush(active, new)
                 if h >= 0:
-                    new = (ids[h], merged)
-                    if new in ranks:
-                        places[new].append(h)
-                        if new not in queued:
-                            queued.add(new)
-                            heapq.heappush(active, (ranks[new], new))
+                    new = rank_of((ids[h] << PAIR_SHIFT) | merged)
+                    if new is not None:
+                        if new in places:
+                            places[new].append(h)
+                        else:
+                            places[new] = [h]
+                            heapq.heappush(active, new)
         out, now = [], []
         for x in ids:
             if x >= 0:
