@@ -11,6 +11,8 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+import sys
+import types
 
 import pyarrow as pa
 import regex
@@ -19,7 +21,7 @@ from pyspark.sql import DataFrame
 from grovewalk.llm.common import rows_of
 
 #: Pieces that are kept with their ids; beyond, the store starts anew. It changes no result.
-STORE_PIECES = 400_000
+STORE_PIECES = 1_200_000
 #: Pieces are indexed together up to about so many bytes.
 BLOCK_BYTES = 1_000_000
 
@@ -55,6 +57,7 @@ class PairIndexBpe:
         self.ranks = {(left << PAIR_SHIFT) | right: rank for rank, (left, right, _) in enumerate(self.pair_of)}
         self.cut_pieces = regex.compile(PATTERN).findall
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")").split if self.special else None
+        self.one = list(range(max(self.bytes_of) + 1))  # the same object for an id in all pieces
         self.known: dict[str, tuple[int, ...]] = {}
 
     def merge(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
@@ -98,10 +101,10 @@ class PairIndexBpe:
                         else:
                             places[new] = [h]
                             heapq.heappush(active, new)
-        out, now = [], []
+        out, now, one = [], [], self.one
         for x in ids:
             if x >= 0:
-                now.append(x)
+                now.append(one[x])
             elif x == -1:
                 out.append(tuple(now))
                 now = []
@@ -143,16 +146,28 @@ class PairIndexBpe:
         return b"".join(map(self.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
 
 
+def shared_codec(spec: dict) -> PairIndexBpe:
+    """The codec of this Python process: later tasks of a worker find the pieces that earlier ones have merged. It changes no result."""
+    kept = sys.modules.setdefault("_bpe_codecs", types.ModuleType("_bpe_codecs")).__dict__
+    name = spec["digest"]
+    if name not in kept:
+        for other in [k for k in kept if k.startswith("sha256:")]:
+            del kept[other]  # one tokenizer at a time
+        kept[name] = PairIndexBpe(spec)
+    return kept[name]
+
+
 def read_spec(path: str) -> dict:
     with open(path, encoding="utf-8") as f:
-        return json.load(f)
+        text = f.read()
+    return json.loads(text) | {"digest": "sha256:" + hashlib.sha256(text.encode()).hexdigest()}
 
 
 def _coder(spec: dict, add):
     """An Arrow mapper; add(codec, ids) gives the further columns of a slice."""
 
     def run(batches):
-        codec = PairIndexBpe(spec)
+        codec = shared_codec(spec)
         for part, (texts,) in rows_of(batches, ("text",), 128):
             yield add(codec, part, codec.encode_batch([t or "" for t in texts]))
 
@@ -192,7 +207,7 @@ def decode_ids(tokens: DataFrame, tokenizer_path: str, ids: str = "ids") -> Data
     kept = [c for c in tokens.columns if c != "text"]
 
     def run(batches):
-        codec = PairIndexBpe(spec)
+        codec = shared_codec(spec)
         for part, (rows,) in rows_of(batches, (ids,), 128):
             yield part.append_column("text", pa.array([None if r is None else codec.decode(r) for r in rows], pa.string()))
 
