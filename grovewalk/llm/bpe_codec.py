@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from grovewalk.llm.common import rows_of
 
 #: Pieces that are kept with their ids; beyond, the store starts anew. It changes no result.
-STORE_PIECES = 1_200_000
+STORE_PIECES = 700_000
 #: Pieces are indexed together up to about so many bytes.
 BLOCK_BYTES = 1_000_000
 
