@@ -3,11 +3,14 @@
 A rolling hash over the hashes of two neighbouring lines chooses where a chunk
 ends, so that an insertion shifts no boundary but those beside it. Chunks that
 occur more than once anywhere, byte for byte, stay where they come first and go
-elsewhere.
+elsewhere. Repeated passages that lie across chunk boundaries are found by windows
+of lines that just exceed PASSAGE_WORDS.
 """
 
 from __future__ import annotations
 
+import hashlib
+
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -55,6 +58,52 @@ def chunk_bounds(lines: list[bytes]) -> list[tuple[int, int, bool]]:
     return out
 
 
+def passage_bounds(lines: list[bytes]) -> list[tuple[int, int]]:
+    """(first line, line after the last) of the shortest runs of over PASSAGE_WORDS words from each line on, and up to each line.
+
+    Any run of lines with so many words is made up of those inside it, which only
+    depend on its own lines. Runs of one line are left to chunk_bounds.
+    """
+    n, out = [len(x.split()) for x in lines], set()
+    stop = words = 0
+    for i in range(len(lines)):
+        while stop < len(lines) and words <= PASSAGE_WORDS:
+            words += n[stop]
+            stop += 1
+        if words <= PASSAGE_WORDS:
+            break
+        if n[i] and stop - i > 1:
+            out.add((i, stop))
+        words -= n[i]
+    start = words = 0
+    for j in range(len(lines)):
+        words += n[j]
+        while words - n[start] > PASSAGE_WORDS:
+            words -= n[start]
+            start += 1
+        if words > PASSAGE_WORDS and n[j] and j > start:
+            while not n[start]:
+                start += 1
+            if j > start:
+                out.add((start, j + 1))
+    return sorted(out)
+
+
+def _windows(batches):
+    for _, (ids, keys, texts) in rows_of(batches, ("doc_id", "rk", "text")):
+        cols: list[list] = [[] for _ in range(6)]
+        for i, k, t in zip(ids, keys, texts):
+            if not t or "\n" not in t or len(t) <= 2 * PASSAGE_WORDS:
+                continue
+            lines = t.encode().split(b"\n")
+            for a, b in passage_bounds(lines):
+                h = hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()
+                for c, v in zip(cols, (i, k, a, b, int.from_bytes(h[:8], "big", signed=True), int.from_bytes(h[8:], "big", signed=True))):
+                    c.append(v)
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=["doc_id", "rk", "start", "stop", "h1", "h2"])
+
+
 def _chunker(with_bytes: bool):
     fields = [("doc_id", pa.int64()), ("rk", pa.int64()), ("start", pa.int32()), ("stop", pa.int32()), ("h1", pa.int64()), ("h2", pa.int64())]
     fields += [("chunk", pa.binary())] * with_bytes
@@ -84,30 +133,78 @@ def chunks(docs: DataFrame, with_bytes: bool = False) -> DataFrame:
     return keyed.mapInArrow(_chunker(with_bytes), "doc_id long, rk long, start int, stop int, h1 long, h2 long" + ", chunk binary" * with_bytes)
 
 
+def _place():
+    return F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rk", "start")
+
+
 def repeated_chunks(docs: DataFrame) -> DataFrame:
     """h1, h2, first for the chunks that occur more than once: first is the place that keeps it.
 
     Chunks are grouped by hash and bytes, which compares them byte for byte; a
     hash that two different chunks share names neither.
     """
-    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rk", "start")
-    same = chunks(docs, True).groupBy("h1", "h2", "chunk").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first"))
+    same = chunks(docs, True).groupBy("h1", "h2", "chunk").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first"))
     one = same.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("texts"), F.max("n").alias("n"), F.min("first").alias("first"))
     return one.where("texts = 1 and n > 1").select("h1", "h2", "first")
 
 
-def removals(docs: DataFrame) -> DataFrame:
+def repeated_passages(docs: DataFrame) -> DataFrame:
+    """rk, start, stop of each run of passage_bounds that lies elsewhere before: equal in 128 bits of a cryptographic hash, no overlap."""
+    at = docs.select("doc_id", row_key().alias("rk"), "text").mapInArrow(_windows, "doc_id long, rk long, start int, stop int, h1 long, h2 long")
+    rep = at.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first")).where("n > 1")
+    rep = rep.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), "first")
+    again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")))
+    same = F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id"))
+    return again.where(~(same & (F.col("start") < F.col("first.start") + F.col("stop") - F.col("start")))).select("rk", "start", "stop")
+
+
+def beside(chunks: list[tuple[int, int]], passages: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The chunks, and the lines of the passages outside them as runs, in order. Chunks do not overlap."""
+    out, k, done = sorted(chunks), 0, 0
+    cuts = list(out)
+    for a, b in sorted(passages):
+        a = max(a, done)
+        while a < b:
+            while k < len(cuts) and cuts[k][1] <= a:
+                k += 1
+            end = min(b, cuts[k][0]) if k < len(cuts) else b
+            if a < end:
+                if out and len(out) > len(cuts) and out[-1][1] == a:
+                    out[-1] = (out[-1][0], end)
+                else:
+                    out.append((a, end))
+            a = max(end, cuts[k][1]) if k < len(cuts) and end == cuts[k][0] else end
+        done = max(done, b)
+    return sorted(out)
+
+
+def _joined(batches):
+    kind = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
+    for part, (spans,) in rows_of(batches, ("spans",)):
+        rows = [beside([(x["start"], x["stop"]) for x in s if x["chunk"]], [(x["start"], x["stop"]) for x in s if not x["chunk"]]) for s in spans]
+        yield pa.RecordBatch.from_arrays([part.column(0), pa.array([[{"start": a, "stop": b} for a, b in r] for r in rows], kind)], names=["rk", "spans"])
+
+
+def removals(docs: DataFrame, passages: bool = False) -> DataFrame:
     """rk, doc, spans: the lines [start, stop) that each document loses, in order. Equal rows have one entry."""
     rep = repeated_chunks(docs).select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), "first")
     at = chunks(docs)
     again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")))
     again = again.where(~(F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id")) & (F.col("first.start") == F.col("start"))))
-    return again.groupBy("rk").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("spans"))
+    if not passages:
+        return again.groupBy("rk").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("spans"))
+    both = again.select("rk", "start", "stop", F.lit(True).alias("chunk")).unionByName(repeated_passages(docs).withColumn("chunk", F.lit(False)))
+    found = both.groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "chunk")).alias("spans"))
+    return found.mapInArrow(_joined, "rk long, spans array<struct<start:int,stop:int>>")
 
 
-def without_repeats(docs: DataFrame) -> DataFrame:
+def without_repeats(docs: DataFrame, passages: bool = False) -> DataFrame:
     """docs, all columns and rows, with repeated chunks removed from text, and n_lines, n_removed_lines, n_removed_chunks.
 
+    With passages, so do all lines of a run of over PASSAGE_WORDS words that lies
+    elsewhere before, whatever the chunks; each run of such lines outside removed
+    chunks counts as one chunk.
+
     The first place of a chunk is that with the smallest doc_id (null last), then
     the first in the text. What is left of a text are its other lines, as they
     were; a text of which all goes is empty. Null texts stay null with 0 lines, and
@@ -119,7 +216,7 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     at = {c: f"c{i}" for i, c in enumerate(columns)}
     named = docs.select([F.col(f"`{c}`").alias(a) for c, a in at.items()])
     named = named.withColumn("key", F.xxhash64(F.lit(7), at["doc_id"], at["text"]))
-    gone = removals(docs.select("doc_id", "text"))
+    gone = removals(docs.select("doc_id", "text"), passages)
     rows = named.join(gone, F.col("key") == F.col("rk"), "left")
     lines = F.split(F.col(at["text"]), "\n", -1)
     earlier = F.concat(F.array(F.struct(F.lit(0).alias("start"), F.lit(0).alias("stop"))), F.col("spans"))

@@ -20,7 +20,7 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = line_dedup.without_repeats(load(spark, sf_dir, "documents").select("doc_id", "text"))
+    done = line_dedup.without_repeats(load(spark, sf_dir, "documents").select("doc_id", "text"), passages=True)
     return done.select("doc_id", "n_lines", "n_removed_lines", "n_removed_chunks", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("clean_sha256"))
 
 

@@ -150,6 +150,37 @@ def test_op2_on_odd_rows(spark, odd, none, docs):
     assert kept == {20: f"a\n{long}\nb", 21: "c\nd", 22: "", 23: "tail"}
 
 
+def test_op2_takes_passages_of_short_lines(spark, odd, none):
+    """A run of lines of over 50 words goes whole from all places but the first, wherever chunks end."""
+    rng, rows, want = random.Random(9), [], {}
+    line = lambda n: " ".join(f"w{rng.randrange(10**9)}" for _ in range(n))
+    for k, (n, words) in enumerate([(2, 30), (3, 20), (5, 14), (10, 8)] * 5):
+        run = [line(words) for _ in range(n)]
+        for i in (2 * k, 2 * k + 1):
+            head, tail = [[line(rng.randrange(1, 12)) for _ in range(rng.randrange(1, 6))] for _ in range(2)]
+            rows.append((i, "\n".join(head + run + tail)))
+            want[i] = (rows[-1][1], 0, 0) if i % 2 == 0 else ("\n".join(head + tail), n, None)
+    short = "\n".join(line(10) for _ in range(5))  # 50 words: not over
+    rows += [(100, "p q r s t\n" + short), (101, short + "\nu v w x y")]
+    got = {r["doc_id"]: r for r in line_dedup.without_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), passages=True).collect()}
+    assert all(got[i]["text"] == t and got[i]["n_removed_lines"] == n for i, (t, n, _) in want.items())
+    assert got[100]["text"] == rows[-2][1]
+    same = line_dedup.without_repeats(spark.createDataFrame([(1, "\n".join(["two words"] * 100))], "doc_id long, text string"), passages=True).first()
+    assert len(same["text"].split("\n")) >= 2  # a run does not repeat itself by overlapping
+    assert line_dedup.without_repeats(odd, passages=True).count() == odd.count() and line_dedup.without_repeats(none, passages=True).count() == 0
+
+
+def test_passages_beside_chunks():
+    rng = random.Random(10)
+    for _ in range(300):
+        ends = sorted(rng.sample(range(30), 6))
+        cuts = [(a, b) for a, b in zip(ends, ends[1:]) if rng.random() < 0.5]
+        runs = [(a, a + rng.randrange(1, 6)) for a in rng.sample(range(28), rng.randrange(6))]
+        got = line_dedup.beside(cuts, runs)
+        lines = [x for a, b in got for x in range(a, b)]
+        assert lines == sorted({x for a, b in cuts + runs for x in range(a, b)}) and set(cuts) <= set(got)
+
+
 def brute_vectors(rows, least):
     ok = {k: (label, np.array(v, float)) for k, (_, label, v) in enumerate(rows) if label is not None and v and None not in v and all(map(math.isfinite, v)) and any(v)}
     near = [(a, b) for a in ok for b in ok if a != b and ok[a][0] == ok[b][0] and len(ok[a][1]) == len(ok[b][1]) and ok[a][1] @ ok[b][1] / math.sqrt((ok[a][1] @ ok[a][1]) * (ok[b][1] @ ok[b][1])) >= least]
