@@ -143,6 +143,27 @@ def test_op5_on_odd_rows(odd, none, docs):
     assert mean > untrained + 0.5
 
 
+def test_op5_scores_words_and_not_their_buckets(spark, monkeypatch):
+    """A junk word in the bucket of a frequent one is unlikely; kept words outside memory are scored by the join alike."""
+    bucket = lambda w: zlib.crc32(w.encode()) % (pseudo_likelihood.VOCABULARY - 1)
+    junk = next(w for k in range(10**6) if bucket(w := f"zq{k}") == bucket("the"))
+    second = next(w for k in range(10**6) if bucket(w := f"xv{k}") == bucket("the"))
+    corpus = spark.createDataFrame([(k, "the cat saw the dog and the bird") for k in range(200)] + [(k, f"a {second} came by") for k in range(200, 203)], "doc_id long, text string").repartition(2)
+    asked = spark.createDataFrame([(1, "cat saw the dog"), (2, f"cat saw {junk} dog"), (3, f"cat saw {second} dog"), (4, ""), (5, None)], "doc_id long, text string")
+    net = pseudo_likelihood.train(corpus)
+    assert net.rare is None
+    got = {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(asked, net).collect()}
+    assert got[1] - got[3] == pytest.approx(np.log(600 / 3), abs=1e-3) and got[2] < got[3] - 10 and got[4] == got[5] == 0
+    # the shares of a bucket sum to one over kept words and the others
+    held = net.words.ids % pseudo_likelihood.VOCABULARY == bucket("the") + 1
+    assert np.exp(net.words.share[held]).sum() + np.exp(net.words.other[bucket("the") + 1]) * 2.0**pseudo_likelihood.SPELLING_BITS == pytest.approx(1)
+    monkeypatch.setattr(pseudo_likelihood, "ALL_HELD", 3)
+    monkeypatch.setattr(pseudo_likelihood, "HEAD", 3)
+    few = pseudo_likelihood.train(corpus)
+    assert few.rare is not None and len(few.words.ids) <= 3
+    assert {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(asked, few).collect()} == pytest.approx(got, abs=1e-5)
+
+
 def test_nn_pu_risk_is_the_corrected_one():
     zp, zu = np.array([2.0, -1.0]), np.array([0.5, -0.5, 1.5])
     loss = lambda z, y: np.log1p(np.exp(-y * z)).mean()
