@@ -16,8 +16,8 @@ from grovewalk.llm.queries import tokenizer_path
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Learn languages from the labelled documents and keep those whose text is in one of them; documents without a letter go."""
-    return language_id.in_languages(docs, language_id.train(docs))
+    """Learn languages from the labelled documents and keep those whose text is in one of them; documents without a letter, or that fit none, go."""
+    return language_id.in_languages(docs, language_id.train(docs), reject=True)
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -8,7 +8,7 @@ family only, its languages. Both steps take the class that wins most duels.
 from __future__ import annotations
 
 import itertools
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -23,6 +23,10 @@ SAMPLE_PER_LANGUAGE = 500
 SAMPLE_CHARS = 20_000
 #: Score of a duel won by margin m: 1 / (1 + exp(-STEEPNESS m)).
 STEEPNESS = 4.0
+#: A language's trigram profile gives this share to all buckets alike.
+EVEN_SHARE = 0.02
+#: One labelled document in so many is held out of the profiles while the least fit is chosen.
+FIT_FOLD = 4
 
 # Families of language codes. A code that is missing is a family of its own.
 FAMILIES = {
@@ -127,6 +131,8 @@ class Duels:
 class LanguageModel:
     families: Duels
     within: dict[str, Duels]
+    profiles: np.ndarray = field(default_factory=lambda: np.zeros((0, BUCKETS), np.float32))
+    least_fit: float = 0.0
 
     def predict(self, text: str | None) -> tuple[str, float]:
         """Language and score; `und` and 0 where text is null or has no letter."""
@@ -139,13 +145,45 @@ class LanguageModel:
         lang, q = self.within[name].decide(x)
         return lang, p * q
 
+    def fits(self, text: str) -> bool:
+        """Whether the trigrams are likely enough in one of the languages; any text fits where none was learned."""
+        return not len(self.profiles) or fit(self.profiles, text) >= self.least_fit
+
+
+def fit(profiles: np.ndarray, text: str) -> float:
+    """The mean log probability of the trigrams in the language that suits them best, over that in an even spread."""
+    counts = trigram_counts(text)
+    return float((profiles @ counts).max() / max(1.0, counts.sum()))
+
+
+def profiles_of(texts: list[str], langs: list[str]) -> np.ndarray:
+    """A row a language: log of the mean share of each trigram in its texts, smoothed, over an even share."""
+    out = []
+    for lang in sorted(set(langs)):
+        total = sum(c / max(1.0, c.sum()) for c in (trigram_counts(t) for t, x in zip(texts, langs) if x == lang))
+        out.append(np.log((1 - EVEN_SHARE) * total / max(1e-9, total.sum()) * BUCKETS + EVEN_SHARE))
+    return np.array(out, np.float32)
+
+
+def least_fit(texts: list[str], langs: list[str]) -> float:
+    """Half the worst fit of held-out labelled documents, of those that fit better than an even spread; 0 without any."""
+    seen: dict[str, int] = {}
+    held = []
+    for lang in langs:
+        seen[lang] = seen.get(lang, 0) + 1
+        held.append(seen[lang] % FIT_FOLD == 0)
+    if not any(held):
+        return 0.0
+    known = profiles_of([t for t, h in zip(texts, held) if not h], [x for x, h in zip(langs, held) if not h])
+    return min((f for t, h in zip(texts, held) if h and (f := fit(known, t)) > 0), default=0.0) / 2
+
 
 def learn(texts: list[str], langs: list[str]) -> LanguageModel:
     if not texts:
         return LanguageModel(Duels([], [], np.zeros((0, BUCKETS), np.float32), np.zeros(0)), {})
     x, y = np.stack([vector(t) for t in texts]), np.array(langs, object)
     fam = np.array([family(lang) for lang in langs], object)
-    return LanguageModel(Duels.train(x, fam), {f: Duels.train(x[fam == f], y[fam == f]) for f in sorted(set(fam.tolist()))})
+    return LanguageModel(Duels.train(x, fam), {f: Duels.train(x[fam == f], y[fam == f]) for f in sorted(set(fam.tolist()))}, profiles_of(texts, langs), least_fit(texts, langs))
 
 
 def fold(n: int) -> Column:
@@ -195,8 +233,13 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
-def in_languages(docs: DataFrame, model: LanguageModel, languages: tuple[str, ...] | None = None, least: float = 0.0) -> DataFrame:
-    """The rows of docs, all columns, whose text is in one of the languages (default: any that was learned), with at least the score."""
+def in_languages(docs: DataFrame, model: LanguageModel, languages: tuple[str, ...] | None = None, least: float = 0.0, reject: bool = False) -> DataFrame:
+    """The rows of docs, all columns, whose text is in one of the languages (default: any that was learned), with at least the score.
+
+    With reject, texts that fit no learned language go too; where none was learned, all rows stay.
+    """
+    if reject and not model.families.classes:
+        return docs
     wanted = None if languages is None else set(languages)
     at = docs.columns.index("text")
     kept = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])
@@ -204,6 +247,6 @@ def in_languages(docs: DataFrame, model: LanguageModel, languages: tuple[str, ..
     def run(batches):
         for part, (texts,) in rows_of(batches, (f"c{at}",)):
             out = [model.predict(t) for t in texts]
-            yield part.filter(pa.array([x != "und" and (wanted is None or x in wanted) and s >= least for x, s in out], pa.bool_()))
+            yield part.filter(pa.array([x != "und" and (wanted is None or x in wanted) and s >= least and (not reject or model.fits(t)) for (x, s), t in zip(out, texts)], pa.bool_()))
 
     return kept.mapInArrow(run, kept.schema).toDF(*docs.columns)

@@ -85,6 +85,18 @@ def test_op4_learns_and_holds_out(spark, odd, none):
     assert kept.columns == odd.columns and kept.count() == sum(r[1] is not None and any(map(str.isalpha, r[1])) for r in ROWS)
 
 
+def test_language_stage_rejects_what_fits_no_language(spark, small, none):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    junk = ["Litwo! Ojczyzno moja! ty jesteś jak zdrowie; ile cię trzeba cenić", "Все люди рождаются свободными и равными в своем достоинстве и правах.", "xq zvkj wqpz jjkx vbnm qwrt zx plkj hgfd xqzv", "1 2 3"]
+    more = docs.unionByName(spark.createDataFrame([(-1 - k, t, None, "x", len(t)) for k, t in enumerate(junk)], docs.schema))
+    kept = corpus_pipeline.identify_language(spark, more, small)
+    assert kept.columns == docs.columns and sorted(r["doc_id"] for r in kept.collect()) == sorted(r["doc_id"] for r in docs.collect())
+    unlabelled = more.withColumn("lang", F.lit(None).cast("string"))
+    assert corpus_pipeline.identify_language(spark, unlabelled, small).count() == more.count()
+
+
 def test_svm_separates():
     rng = np.random.default_rng(3)
     x = rng.standard_normal((400, 20)).astype(np.float32)
