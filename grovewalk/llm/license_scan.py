@@ -21,6 +21,8 @@ GRAM = 4
 WINDOW = 2
 #: A match covers this share of a template's words at least.
 COVERAGE = 0.8
+#: Templates of fewer words are found by their single words, as few or no 4-grams survive a change.
+SHORT = 20
 _word = regex.compile(r"[\p{L}\p{N}]+")
 
 # Notices and texts of public licenses.
@@ -82,6 +84,10 @@ class TemplateIndex:
             for p in places:
                 self.index[int(prints[p])].append((k, p))
         self.all = np.array(sorted(self.index), np.uint64)
+        self.short = [k for k, ids in enumerate(self.ids) if 0 < len(ids) < SHORT]
+        self.among = np.zeros((len(self.ids), len(self.number) + 1), bool)
+        for k in self.short:
+            self.among[k, self.ids[k]] = True
 
     def grams(self, ids: np.ndarray) -> np.ndarray:
         """Fingerprints of the word n-grams; short texts have one, of what they have."""
@@ -120,6 +126,19 @@ class TemplateIndex:
                     first = i
         return out
 
+    def short_candidates(self, ids: np.ndarray, least: float) -> list[tuple[int, int]]:
+        """(template, diagonal) of short templates, of the first word of every stretch that holds as many of their words as a match has."""
+        out = set()
+        for k in self.short:
+            t = self.ids[k]
+            need = max(1, int(np.ceil(least * len(t) - 1e-9)))
+            at = np.flatnonzero(self.among[k][ids])
+            if len(at) < need:
+                continue
+            for p in at[: len(at) - need + 1][at[need - 1 :] - at[: len(at) - need + 1] < len(t) + self.band(k)].tolist():
+                out.update((k, p - int(a)) for a in np.flatnonzero(t[: len(t) - need + 1] == ids[p]))
+        return sorted(out)
+
     def band(self, k: int) -> int:
         return 3 + len(self.ids[k]) // 5
 
@@ -158,10 +177,20 @@ class TemplateIndex:
         number = self.number
         ids = np.array([number.get(w, 0) for w in _word.findall(low)], np.int64)
         found = {}
-        for k, d in self.candidates(ids):
+        short = set(self.short)
+        tight = []
+        for k, d in [c for c in self.candidates(ids) if c[0] not in short] + self.short_candidates(ids, least):
             matched, first, last = self.align(k, ids, d)
-            if matched >= least * len(self.ids[k]):
-                found[k, first] = max(found.get((k, first), (0, 0)), (matched, last))
+            if matched >= least * len(self.ids[k]) - 1e-9:
+                if k in short:
+                    tight.append((-matched, last - first, first, k, last))
+                else:
+                    found[k, first] = max(found.get((k, first), (0, 0)), (matched, last))
+        taken: dict[int, list[tuple[int, int]]] = defaultdict(list)
+        for matched, _, first, k, last in sorted(set(tight)):  # the best of overlapping matches of a short template
+            if all(last < a or b < first for a, b in taken[k]):
+                taken[k].append((first, last))
+                found[k, first] = (-matched, last)
         if not found:
             return []
         spans = [m.span() for m in _word.finditer(text)]

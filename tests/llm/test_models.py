@@ -32,6 +32,20 @@ def test_license_scan_finds_changed_texts():
     assert [r[0] for r in twice] == ["MIT notice", "MIT notice"]
 
 
+def test_license_scan_aligns_short_templates():
+    """Every text that has 0.8 of a short notice is found, whatever word is changed, dropped or put in."""
+    index = license_scan.TemplateIndex(license_scan.TEMPLATES)
+    for name in ("MIT notice", "Apache-2.0 notice", "CC-BY-NC-4.0 notice"):
+        words = license_scan.words(license_scan.TEMPLATES[name])
+        for i in range(len(words)):
+            for edit in ([*words[:i], "zzz", *words[i + 1 :]], [*words[:i], *words[i + 1 :]], [*words[:i], "zzz", *words[i:]]):
+                kept = len(words) - (len(edit) <= len(words))
+                found = [r for r in index.scan(" ".join(["before", *edit, "after"])) if r[0] == name]
+                assert [r[2] for r in found] == [kept] if kept >= 0.8 * len(words) else not found
+    own = license_scan.TemplateIndex({"tiny": "All rights reserved"})
+    assert [r[:2] for r in own.scan("x All rights reserved. y")] == [("tiny", 1.0)]
+
+
 def brute_align(t, d):
     """Longest common subsequence without a band."""
     best = np.zeros((len(t) + 1, len(d) + 1), int)
