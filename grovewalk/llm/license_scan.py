@@ -1,8 +1,9 @@
 """License scan: winnowed fingerprints find candidates, banded alignment measures them.
 
 Word 4-grams of the templates are hashed and winnowed; an inverted index leads
-from a fingerprint to its places. A text's 4-grams are looked up in it; hits near
-one diagonal make a candidate, which is aligned word by word within a band.
+from a fingerprint to its places. A text's 4-grams are looked up in it; every
+stretch of diagonals with enough hits is a candidate, which is aligned word by word
+within a band about it.
 """
 
 from __future__ import annotations
@@ -37,6 +38,8 @@ TEMPLATES = {
     "LGPL-2.1": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
     "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.",
     "BSD-2-Clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
+    "BSD-3-Clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+    "MIT disclaimer": "The Software is provided \"as is\", without warranty of any kind, express or implied, including but not limited to the warranties of merchantability, fitness for a particular purpose and noninfringement. In no event shall the authors or copyright holders be liable for any claim, damages or other liability, whether in an action of contract, tort or otherwise, arising from, out of or in connection with the Software or the use or other dealings in the Software.",
     "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
     "Unlicense": "This is free and unencumbered software released into the public domain.",
     "CC-BY-NC-4.0 notice": "Licensed under CC BY-NC 4.0.",
@@ -85,9 +88,7 @@ class TemplateIndex:
                 self.index[int(prints[p])].append((k, p))
         self.all = np.array(sorted(self.index), np.uint64)
         self.short = [k for k, ids in enumerate(self.ids) if 0 < len(ids) < SHORT]
-        self.among = np.zeros((len(self.ids), len(self.number) + 1), bool)
-        for k in self.short:
-            self.among[k, self.ids[k]] = True
+        self.among = {k: np.isin(np.arange(len(self.number) + 1), self.ids[k]) for k in self.short}
 
     def grams(self, ids: np.ndarray) -> np.ndarray:
         """Fingerprints of the word n-grams; short texts have one, of what they have."""
@@ -117,13 +118,11 @@ class TemplateIndex:
                 diagonals[k].append(int(good[f]) - p)
         out = []
         for k, ds in diagonals.items():
-            ds.sort()
-            first = 0
-            for i in range(1, len(ds) + 1):
-                if i == len(ds) or ds[i] - ds[i - 1] > self.band(k):
-                    if i - first >= max(1, self.prints[k] // 8):
-                        out.append((k, ds[(first + i) // 2]))
-                    first = i
+            d, half = np.sort(np.array(ds)), self.band(k) // 2 + 1
+            # a match drifts over less than a band: that about one of these centres holds all of it
+            centres = (np.unique(d // half) + 1) * half
+            near = np.searchsorted(d, centres + self.band(k), "right") - np.searchsorted(d, centres - self.band(k))
+            out += [(k, int(c)) for c in centres[near >= max(1, self.prints[k] // 8)]]
         return out
 
     def short_candidates(self, ids: np.ndarray, least: float) -> list[tuple[int, int]]:
@@ -143,31 +142,35 @@ class TemplateIndex:
         return 3 + len(self.ids[k]) // 5
 
     def align(self, k: int, ids: np.ndarray, diagonal: int) -> tuple[int, int, int]:
-        """Most matched words within the band about the diagonal, and the first and last word of the text that match."""
+        """Most matched words within the band about the diagonal, and the first and last word of the text that match.
+
+        Row i has the best of the first i words of the template against the text up
+        to each place of the band: a table as wide as the band, not as the text.
+        """
         t, band = self.ids[k], self.band(k)
-        lo, hi = max(0, diagonal - band), min(len(ids), diagonal + len(t) + band)
-        text = ids[lo:hi]
-        best = np.zeros((len(t) + 1, len(text) + 1), np.int32)
+        width = 2 * band + 1
+        low = diagonal - band  # the text's place of cell 0 of row 0; a row further, it is one further
+        held = np.full(len(t) + width, -1, np.int64)  # the words before each cell; outside the text none match
+        a, b = max(0, low - 1), min(len(ids), low + len(t) + width - 1)
+        if a < b:
+            held[a - low + 1 : b - low + 1] = ids[a:b]
+        best = np.zeros((len(t) + 1, width), np.int32)
         for i in range(1, len(t) + 1):
-            a, b = max(1, i + diagonal - lo - band), min(len(text), i + diagonal - lo + band)
-            if a > b:
-                best[i] = best[i - 1]
-                continue
-            row = best[i - 1].copy()
-            match = best[i - 1, a - 1 : b] + (text[a - 1 : b] == t[i - 1])
-            row[a : b + 1] = np.maximum(row[a : b + 1], match)
-            best[i] = np.maximum.accumulate(row)
-        i, j, first, last = len(t), len(text), -1, -1
-        while i and j:
-            if best[i, j] == best[i, j - 1]:
-                j -= 1
-            elif best[i, j] == best[i - 1, j]:
-                i -= 1
+            row = best[i - 1] + (held[i : i + width] == t[i - 1])
+            np.maximum(row[:-1], best[i - 1, 1:], out=row[:-1])
+            np.maximum.accumulate(row, out=best[i])
+        i, c, first, last = len(t), width - 1, -1, -1
+        while i and best[i, c]:
+            if c and best[i, c] == best[i, c - 1]:
+                c -= 1
+            elif c + 1 < width and best[i, c] == best[i - 1, c + 1]:
+                i, c = i - 1, c + 1
             else:
-                last = j - 1 if last < 0 else last
-                first = j - 1
-                i, j = i - 1, j - 1
-        return int(best[-1, -1]), first + lo, last + lo
+                if best[i, c] > best[i - 1, c]:
+                    first = low + i + c - 1
+                    last = first if last < 0 else last
+                i -= 1
+        return int(best[-1, -1]), first, last
 
     def scan(self, text: str | None, least: float = COVERAGE) -> list[tuple]:
         """(license, coverage, matched words, template words, first character, character after the last), by place."""
@@ -176,18 +179,20 @@ class TemplateIndex:
         low = text.lower()
         number = self.number
         ids = np.array([number.get(w, 0) for w in _word.findall(low)], np.int64)
-        found = {}
-        short = set(self.short)
-        tight = []
-        for k, d in [c for c in self.candidates(ids) if c[0] not in short] + self.short_candidates(ids, least):
+        found, tight = {}, []
+        sums: dict[int, np.ndarray] = {}  # by template: words of the text before each place that it has
+        for k, d in [c for c in self.candidates(ids) if len(self.ids[c[0]]) >= SHORT] + self.short_candidates(ids, least):
+            need, band = least * len(self.ids[k]) - 1e-9, self.band(k)
+            if k not in sums:
+                sums[k] = np.r_[0, np.cumsum(self.among[k][ids] if k in self.among else np.isin(ids, self.ids[k]))]
+            a, b = np.clip([d - band - 1, d + len(self.ids[k]) + band], 0, len(ids))
+            if sums[k][b] - sums[k][a] < need:
+                continue
             matched, first, last = self.align(k, ids, d)
-            if matched >= least * len(self.ids[k]) - 1e-9:
-                if k in short:
-                    tight.append((-matched, last - first, first, k, last))
-                else:
-                    found[k, first] = max(found.get((k, first), (0, 0)), (matched, last))
+            if matched >= need:
+                tight.append((-matched, last - first, first, k, last))
         taken: dict[int, list[tuple[int, int]]] = defaultdict(list)
-        for matched, _, first, k, last in sorted(set(tight)):  # the best of overlapping matches of a short template
+        for matched, _, first, k, last in sorted(set(tight)):  # the best of overlapping matches of a template
             if all(last < a or b < first for a, b in taken[k]):
                 taken[k].append((first, last))
                 found[k, first] = (-matched, last)

@@ -68,6 +68,48 @@ def test_alignment_is_the_longest_common_subsequence():
         assert matched == brute_align(t, d) and 0 <= first <= last < len(d)
 
 
+def brute_scan(index, k, ids, least):
+    """Whether any stretch of the text about as long as the template has the share of its words in order: no index, no band."""
+    t, n = index.ids[k], len(index.ids[k])
+    spans = (ids[a : a + n + index.band(k)] for a in range(max(1, len(ids) - n + index.band(k) + 1)))
+    return any(np.isin(x, t).sum() >= least * n and brute_align(t.tolist(), x.tolist()) >= least * n for x in spans)
+
+
+def test_scan_finds_what_brute_force_finds():
+    """Repeated clauses, several copies, changed words: every template that a text has is found as often as it is there."""
+    index = license_scan.TemplateIndex({k: license_scan.TEMPLATES[k] for k in ("ISC", "GPL-3.0", "MPL-2.0", "Unlicense", "CC-BY-4.0")})
+    rng = random.Random(8)
+    for trial in range(30):
+        parts, there = [], {k: 0 for k in index.names}
+        for _ in range(rng.randrange(1, 5)):
+            name = rng.choice(index.names)
+            words = license_scan.TEMPLATES[name].split()
+            if rng.random() < 0.5:  # clauses of it, again and again
+                a = rng.randrange(max(1, len(words) - 6))
+                parts += [" ".join(words[a : a + rng.randrange(4, 9)])] * rng.randrange(1, 40)
+            else:
+                there[name] += 1
+                parts.append(" ".join(w if rng.random() > 0.06 else "zzz" for w in words))
+            parts.append(" ".join(["filler"] * 120))
+        text = "\n".join(parts)
+        ids = np.array([index.number.get(w, 0) for w in license_scan.words(text)])
+        found = [r[0] for r in index.scan(text)]
+        for k, name in enumerate(index.names):
+            want = brute_scan(index, k, ids, license_scan.COVERAGE)
+            assert (name in found) == want, (trial, name)
+            assert found.count(name) <= there[name] or not there[name]
+
+
+def test_a_whole_license_behind_repeated_clauses():
+    index = license_scan.TemplateIndex(license_scan.TEMPLATES)
+    mit = license_scan.TEMPLATES["MIT"]
+    for n in (1, 20, 60, 300):
+        clauses = " ".join(mit.split()[20:40] + ["\n"]) * n
+        for text in (clauses + mit, mit + " " + clauses, clauses + mit + " " + clauses + mit):
+            whole = [r for r in index.scan(text) if r[0] == "MIT" and r[1] == 1.0]
+            assert len(whole) == text.count(mit) and all(text[r[4] : r[5]] == mit.rstrip(".") for r in whole)
+
+
 def test_op1_on_odd_rows(spark, odd, none, docs):
     assert license_scan.scan(odd).count() == 0 and license_scan.scan(none).count() == 0
     got = {(r["doc_id"], r["license"]) for r in license_scan.scan(docs).collect()}
