@@ -2,33 +2,29 @@
 
 from __future__ import annotations
 
-import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from grovewalk.operators.walk import checkpoint_dir as ensure_checkpoint_dir
+from grovewalk.operators.walk import cut
 
-def ensure_checkpoint_dir(spark: SparkSession) -> str:
-    """The checkpoint folder of the session; a temporary one only where none is set and Spark runs in one process."""
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        shared = spark.conf.get("spark.checkpoint.dir", None)
-        if not shared and sc.master != "local" and not sc.master.startswith("local["):
-            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="grovewalk-checkpoint-"))
-    return sc.getCheckpointDir()
+__all__ = ["cut", "ensure_checkpoint_dir", "load", "named_rows", "row_key", "rows_of"]
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write df to the shared checkpoint folder and go on from there, so that its lineage ends."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+def row_key(doc_id: str = "doc_id", text: str = "text") -> Column:
+    """A never-null key of a document row, 16 bytes; rows equal in id and text share it, others do not (128 bits of MD5)."""
+    none = F.concat(F.when(F.col(doc_id).isNull(), "n").otherwise("i"), F.when(F.col(text).isNull(), "n").otherwise("t"))
+    return F.unhex(F.md5(F.concat(none, F.coalesce(F.col(doc_id).cast("string"), F.lit("")), F.lit(":"), F.coalesce(F.col(text), F.lit(""))).cast("binary")))
 
 
-def row_key(doc_id: str = "doc_id", text: str = "text") -> Column:
-    """A never-null key of a document row; rows equal in id and text share it."""
-    return F.xxhash64(F.lit(7), F.col(doc_id), F.col(text))
+def named_rows(docs: DataFrame) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """docs with columns c0, c1 ... that clash with no name, and key; and what selects the columns of docs again."""
+    at = [f"c{i}" for i in range(len(docs.columns))]
+    rows = docs.toDF(*at)
+    key = row_key(at[docs.columns.index("doc_id")], at[docs.columns.index("text")])
+    return rows.withColumn("key", key), lambda df: df.select([F.col(a).alias(c) for a, c in zip(at, docs.columns)])
 
 
 def rows_of(batches, names: tuple[str, ...], step: int = 256) -> Iterator[tuple]:

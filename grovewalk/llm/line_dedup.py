@@ -100,12 +100,12 @@ def _windows(batches):
                 h = hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()
                 for c, v in zip(cols, (i, k, a, b, int.from_bytes(h[:8], "big", signed=True), int.from_bytes(h[8:], "big", signed=True))):
                     c.append(v)
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+        kinds = [pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
         yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=["doc_id", "rk", "start", "stop", "h1", "h2"])
 
 
 def _chunker(with_bytes: bool):
-    fields = [("doc_id", pa.int64()), ("rk", pa.int64()), ("start", pa.int32()), ("stop", pa.int32()), ("h1", pa.int64()), ("h2", pa.int64())]
+    fields = [("doc_id", pa.int64()), ("rk", pa.binary()), ("start", pa.int32()), ("stop", pa.int32()), ("h1", pa.int64()), ("h2", pa.int64())]
     fields += [("chunk", pa.binary())] * with_bytes
 
     def run(batches):
@@ -130,7 +130,7 @@ def _chunker(with_bytes: bool):
 def chunks(docs: DataFrame, with_bytes: bool = False) -> DataFrame:
     """The removable chunks: doc_id, rk (the row's key), start, stop (lines), h1, h2 (128 bits of hash), and the bytes if asked for."""
     keyed = docs.select("doc_id", row_key().alias("rk"), "text")
-    return keyed.mapInArrow(_chunker(with_bytes), "doc_id long, rk long, start int, stop int, h1 long, h2 long" + ", chunk binary" * with_bytes)
+    return keyed.mapInArrow(_chunker(with_bytes), "doc_id long, rk binary, start int, stop int, h1 long, h2 long" + ", chunk binary" * with_bytes)
 
 
 def _place():
@@ -150,7 +150,7 @@ def repeated_chunks(docs: DataFrame) -> DataFrame:
 
 def repeated_passages(docs: DataFrame) -> DataFrame:
     """rk, start, stop of each run of passage_bounds that lies elsewhere before: equal in 128 bits of a cryptographic hash, no overlap."""
-    at = docs.select("doc_id", row_key().alias("rk"), "text").mapInArrow(_windows, "doc_id long, rk long, start int, stop int, h1 long, h2 long")
+    at = docs.select("doc_id", row_key().alias("rk"), "text").mapInArrow(_windows, "doc_id long, rk binary, start int, stop int, h1 long, h2 long")
     rep = at.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first")).where("n > 1")
     rep = rep.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), "first")
     again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")))
@@ -195,7 +195,7 @@ def removals(docs: DataFrame, passages: bool = False) -> DataFrame:
         return again.groupBy("rk").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("spans"))
     both = again.select("rk", "start", "stop", F.lit(True).alias("chunk")).unionByName(repeated_passages(docs).withColumn("chunk", F.lit(False)))
     found = both.groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "chunk")).alias("spans"))
-    return found.mapInArrow(_joined, "rk long, spans array<struct<start:int,stop:int>>")
+    return found.mapInArrow(_joined, "rk binary, spans array<struct<start:int,stop:int>>")
 
 
 def without_repeats(docs: DataFrame, passages: bool = False) -> DataFrame:
@@ -215,7 +215,7 @@ def without_repeats(docs: DataFrame, passages: bool = False) -> DataFrame:
     columns = [c for c in docs.columns if c not in extra]
     at = {c: f"c{i}" for i, c in enumerate(columns)}
     named = docs.select([F.col(f"`{c}`").alias(a) for c, a in at.items()])
-    named = named.withColumn("key", F.xxhash64(F.lit(7), at["doc_id"], at["text"]))
+    named = named.withColumn("key", row_key(at["doc_id"], at["text"]))
     gone = removals(docs.select("doc_id", "text"), passages)
     rows = named.join(gone, F.col("key") == F.col("rk"), "left")
     lines = F.split(F.col(at["text"]), "\n", -1)

@@ -14,7 +14,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from grovewalk.llm.common import cut
+from grovewalk.llm.common import cut, row_key
 
 #: The words of a text.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -78,7 +78,7 @@ def mix(docs: DataFrame, seed: int = 11, rows_per_range: int | None = None) -> D
     columns are ignored.
     """
     spark = docs.sparkSession
-    base = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), random_key(F.col("doc_id"), seed).alias("key"), F.xxhash64(F.lit(7), "doc_id", "text").alias("row_key"))
+    base = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), random_key(F.col("doc_id"), seed).alias("key"), row_key().alias("row_key"))
     base = cut(base)
     totals = base.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n"))
     plan = cut(source_targets(totals.select("source", "source_size", "n")))
@@ -109,7 +109,7 @@ def mixed_documents(docs: DataFrame, seed: int = 11) -> DataFrame:
     # equal rows share a key: their sum is dealt back evenly, one word more to none
     keyed = docs.select([F.col(c).alias(f"c{i}") for i, c in enumerate(docs.columns)])
     at = {c: f"c{i}" for i, c in enumerate(docs.columns)}
-    keyed = keyed.withColumn("row_key", F.xxhash64(F.lit(7), at["doc_id"], at["text"]))
+    keyed = keyed.withColumn("row_key", row_key(at["doc_id"], at["text"]))
     copies = F.greatest(F.lit(1), (F.col("of") / F.col("size")).cast("long"))
     rows = keyed.join(taken, "row_key").withColumn("each", (F.col("taken") / copies).cast("long"))
     rows = rows.withColumn("pass", F.explode(F.sequence(F.lit(1), F.ceil(F.col("each") / F.col("size")).cast("int")))).where("each > 0")

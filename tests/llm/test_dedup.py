@@ -50,32 +50,57 @@ def test_fingerprints():
         assert simhash_gray.fingerprint(r[1]) == brute_fingerprint(r[1])
 
 
-def test_gray_forest_finds_all_pairs():
-    rng = np.random.default_rng(2)
-    base = rng.integers(0, 2**63, 40, dtype=np.uint64)
-    fp = np.unique(np.concatenate([base ^ (np.uint64(1) << rng.integers(0, 64, 40, dtype=np.uint64)) ^ (np.uint64(1) << rng.integers(0, 64, 40, dtype=np.uint64)) for _ in range(12)]))
-    group = np.sort(rng.integers(0, 5, len(fp)))
+def near_copies(rng, n, copies, bits):
+    base = rng.integers(0, 2**64, n, dtype=np.uint64)
+    return np.unique(np.concatenate([base ^ sum(np.uint64(1) << rng.integers(0, 64, n, dtype=np.uint64) for _ in range(bits)) for _ in range(copies)]))
+
+
+def test_gray_tree_finds_all_pairs():
+    fp = near_copies(np.random.default_rng(2), 40, 12, 2)
     for d in (0, 1, 3, 6):
-        q, r = simhash_gray.GrayForest(group, fp).search(group, fp, d)
-        got = set(zip(q.tolist(), r.tolist()))
-        want = {(i, j) for i in range(len(fp)) for j in range(len(fp)) if group[i] == group[j] and int(fp[i] ^ fp[j]).bit_count() <= d}
-        assert got == want
-    assert len(simhash_gray.GrayForest(group[:0], fp[:0]).search(group, fp, 3)[0]) == 0
-
-
-@pytest.mark.parametrize("part", [4, 1024])
-@pytest.mark.parametrize("n", [10, 1 << 23, 1 << 35])
-def test_links_join_what_is_near(spark, monkeypatch, part, n):
-    """With any number of blocks, and with keys that are dealt into tiles."""
-    monkeypatch.setattr(simhash_gray, "PART", part)
-    rng = random.Random(part)
-    base = [rng.getrandbits(64) for _ in range(8)] + [0]
-    fps = sorted({b ^ sum(1 << k for k in rng.sample(range(64), rng.randrange(3))) for b in base for _ in range(15)})
+        for leading in (64, d // 2):
+            tree = simhash_gray.GrayTree(fp)
+            q, r = tree.search(fp, d, leading)
+            apart = fp[:, None] ^ fp[None, :]
+            want = (np.bitwise_count(apart) <= d) & (np.bitwise_count(apart >> np.uint64(32)) <= leading)
+            assert set(zip(q.tolist(), r.tolist())) == set(zip(*(x.tolist() for x in np.nonzero(want))))
+    assert len(simhash_gray.GrayTree(fp[:1]).search(fp[:0], 3)[0]) == 0
+
+
+def test_gray_tree_leaves_whole_groups():
+    """On the fingerprints of 10,000 documents the upper levels leave most of what hangs below them."""
+    import pyarrow.parquet as pq
+
+    texts = pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["text"]).column(0).to_pylist()
+    fp = np.unique(np.array([simhash_gray.fingerprint(t) for t in texts[::2]], np.uint64))
+    tree = simhash_gray.GrayTree(fp)
+    tree.search(fp, 3, 1)
+    assert len(tree.levels) >= 5 and sum(tree.left[1:] > 0) >= 3
+    # compared with fingerprints: a small share of all pairs, the rest was left with some node above
+    assert tree.met[0] < 0.05 * len(fp) ** 2 and tree.left[1] > tree.met[1] / 2
+
+
+@pytest.mark.parametrize("block", [3, 20, 8192])
+def test_links_join_what_is_near(spark, block):
+    """With one block, and with many, in several levels of nodes."""
+    fps = sorted({0, *near_copies(np.random.default_rng(block), 12, 14, 2).tolist()})
     signed = [f - (1 << 64) if f >> 63 else f for f in fps]
-    df = spark.createDataFrame([(f,) for f in signed], "fp long")
-    edges = [tuple(r) for r in simhash_gray.fingerprint_links(df, n=n).collect()]
-    near = [(a, b) for a, x in zip(signed, fps) for b, y in zip(signed, fps) if a < b and (x ^ y).bit_count() <= 3]
-    assert union(edges, signed) == union(near, signed)
+    df = spark.createDataFrame([(f,) for f in signed], "fp long").repartition(3)
+    for d in (3, 5):
+        edges = [tuple(r) for r in simhash_gray.fingerprint_links(df, d, block).collect()]
+        near = [(a, b) for a, x in zip(signed, fps) for b, y in zip(signed, fps) if a < b and (x ^ y).bit_count() <= d]
+        assert union(edges, signed) == union(near, signed)
+        assert {(min(e), max(e)) for e in edges} <= {(a, b) for a in signed for b in signed if a < b}
+    assert simhash_gray.fingerprint_links(df.where("false")).count() == 0
+
+
+def test_descent_leaves_most_pairs_of_blocks(spark):
+    fps = np.random.default_rng(3).integers(0, 2**63, 20_000)
+    df = spark.createDataFrame([(int(f),) for f in fps], "fp long")
+    turned = df.withColumn("o", F.lit(0)).withColumn("rank", simhash_gray._rank(F.col("fp"))).repartitionByRange(4, "o", "rank").sortWithinPartitions("o", "rank").select("o", "fp")
+    blocks = turned.mapInArrow(simhash_gray._blocks(50), "o int, place long, same long, pattern long, held binary").drop("held").cache()
+    n, pairs = blocks.count(), simhash_gray.near_blocks(blocks).count()
+    assert n >= 400 and pairs < 16 * n  # about log2 of the blocks each, not all of them
 
 
 def test_op9_on_odd_rows(odd, none, docs):
