@@ -16,7 +16,8 @@ __all__ = ["cut", "ensure_checkpoint_dir", "load", "named_rows", "row_key", "row
 def row_key(doc_id: str = "doc_id", text: str = "text") -> Column:
     """A never-null key of a document row, 16 bytes; rows equal in id and text share it, others do not (128 bits of MD5)."""
     none = F.concat(F.when(F.col(doc_id).isNull(), "n").otherwise("i"), F.when(F.col(text).isNull(), "n").otherwise("t"))
-    return F.unhex(F.md5(F.concat(none, F.coalesce(F.col(doc_id).cast("string"), F.lit("")), F.lit(":"), F.coalesce(F.col(text), F.lit(""))).cast("binary")))
+    digest = F.unhex(F.md5(F.concat(none, F.coalesce(F.col(doc_id).cast("string"), F.lit("")), F.lit(":"), F.coalesce(F.col(text), F.lit(""))).cast("binary")))
+    return F.coalesce(digest, F.lit(b""))  # as Spark need not test it for null, shuffles by it are alike and shared
 
 
 def named_rows(docs: DataFrame) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:

@@ -1,6 +1,6 @@
 """Dedup of multi-line chunks whose boundaries follow the content.
 
-A rolling hash over the hashes of two neighbouring lines chooses where a chunk
+A rolling hash over the hashes of a few neighbouring lines chooses where a chunk
 ends, so that an insertion shifts no boundary but those beside it. Chunks that
 occur more than once anywhere, byte for byte, stay where they come first and go
 elsewhere. Repeated passages that lie across chunk boundaries are found by windows
@@ -13,48 +13,41 @@ import hashlib
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from grovewalk.llm.common import row_key, rows_of
+from grovewalk.llm.common import named_rows, row_key, rows_of
 
+#: Lines of the rolling hash.
+ROLL = 3
 #: A boundary follows a line with one chance in so many.
 SPACING = 3
-#: A chunk has so many lines at least, unless a text ends or a long line stands alone.
+#: A chunk has so many lines at least, unless a text ends.
 LEAST_LINES = 2
-#: A forced boundary, for texts in which the rolling hash finds none.
-MOST_LINES = 256
-#: A line of more words is a passage: it is a chunk of its own.
+#: A run of lines of more words is a passage.
 PASSAGE_WORDS = 50
 _MASK = (1 << 64) - 1
 
 
+def _turn(h: int, by: int) -> int:
+    return (h << by | h >> 64 - by) & _MASK if by else h
+
+
 def chunk_bounds(lines: list[bytes]) -> list[tuple[int, int, bool]]:
-    """(first line, line after the last, whether it may be removed) of each chunk.
+    """(first line, line after the last, whether it may be removed) of each chunk: if it has two lines that are not blank.
 
-    A chunk may be removed if it has two lines that are not blank, or is a passage.
+    Nothing but the content ends a chunk: lines that give no boundary, as equal
+    ones may, are one chunk however many they are.
     """
-    out, start, before = [], 0, 0
-
-    def close(end: int, passage: bool = False) -> None:
-        nonlocal start
-        if end > start:
-            out.append((start, end, passage or sum(1 for x in lines[start:end] if x.strip()) >= 2))
-            start = end
-
-    digest = xxhash.xxh3_64_intdigest
-    for i, line in enumerate(lines):
-        h = digest(line)
-        if len(line) > 2 * PASSAGE_WORDS and len(line.split()) > PASSAGE_WORDS:
-            close(i)
-            close(i + 1, True)
-        else:
-            rolled = (((before << 1) | (before >> 63)) & _MASK) ^ h
-            n = i + 1 - start
-            if n >= LEAST_LINES and ((rolled * 0x9E3779B97F4A7C15 & _MASK) >> 40) % SPACING == 0 or n >= MOST_LINES:
-                close(i + 1)
-        before = h
-    close(len(lines))
+    out, start, rolled = [], 0, 0
+    hashes = list(map(xxhash.xxh3_64_intdigest, lines))
+    for i, h in enumerate(hashes):
+        rolled = _turn(rolled, 1) ^ h
+        if i >= ROLL:
+            rolled ^= _turn(hashes[i - ROLL], ROLL)
+        if i == len(lines) - 1 or i + 1 - start >= LEAST_LINES and ((rolled * 0x9E3779B97F4A7C15 & _MASK) >> 40) % SPACING == 0:
+            out.append((start, i + 1, sum(1 for x in lines[start : i + 1] if x.strip()) >= 2))
+            start = i + 1
     return out
 
 
@@ -62,7 +55,7 @@ def passage_bounds(lines: list[bytes]) -> list[tuple[int, int]]:
     """(first line, line after the last) of the shortest runs of over PASSAGE_WORDS words from each line on, and up to each line.
 
     Any run of lines with so many words is made up of those inside it, which only
-    depend on its own lines. Runs of one line are left to chunk_bounds.
+    depend on its own lines.
     """
     n, out = [len(x.split()) for x in lines], set()
     stop = words = 0
@@ -72,7 +65,7 @@ def passage_bounds(lines: list[bytes]) -> list[tuple[int, int]]:
             stop += 1
         if words <= PASSAGE_WORDS:
             break
-        if n[i] and stop - i > 1:
+        if n[i]:
             out.add((i, stop))
         words -= n[i]
     start = words = 0
@@ -81,81 +74,66 @@ def passage_bounds(lines: list[bytes]) -> list[tuple[int, int]]:
         while words - n[start] > PASSAGE_WORDS:
             words -= n[start]
             start += 1
-        if words > PASSAGE_WORDS and n[j] and j > start:
+        if words > PASSAGE_WORDS and n[j]:
             while not n[start]:
                 start += 1
-            if j > start:
-                out.add((start, j + 1))
+            out.add((start, j + 1))
     return sorted(out)
 
 
-def _windows(batches):
-    for _, (ids, keys, texts) in rows_of(batches, ("doc_id", "rk", "text")):
-        cols: list[list] = [[] for _ in range(6)]
-        for i, k, t in zip(ids, keys, texts):
-            if not t or "\n" not in t or len(t) <= 2 * PASSAGE_WORDS:
-                continue
-            lines = t.encode().split(b"\n")
-            for a, b in passage_bounds(lines):
-                h = hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()
-                for c, v in zip(cols, (i, k, a, b, int.from_bytes(h[:8], "big", signed=True), int.from_bytes(h[8:], "big", signed=True))):
-                    c.append(v)
-        kinds = [pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=["doc_id", "rk", "start", "stop", "h1", "h2"])
-
-
-def _chunker(with_bytes: bool):
-    fields = [("doc_id", pa.int64()), ("rk", pa.binary()), ("start", pa.int32()), ("stop", pa.int32()), ("h1", pa.int64()), ("h2", pa.int64())]
-    fields += [("chunk", pa.binary())] * with_bytes
+def _marks(passages: bool):
+    """The removable chunks of texts, and with passages the windows of lines: place, lines, kind and 128 bits of hash."""
+    names = ["doc_id", "rk", "start", "stop", "passage", "h1", "h2"]
+    kinds = [pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.bool_(), pa.int64(), pa.int64()]
 
     def run(batches):
-        for part, (ids, keys, texts) in rows_of(batches, ("doc_id", "rk", "text")):
-            cols: list[list] = [[] for _ in fields]
+        for _, (ids, keys, texts) in rows_of(batches, ("doc_id", "rk", "text")):
+            rows = []
             for i, k, t in zip(ids, keys, texts):
                 if not t or "\n" not in t and len(t) <= 2 * PASSAGE_WORDS:
-                    continue
+                    continue  # a line of its own, too short for a passage
                 lines = t.encode().split(b"\n")
                 for a, b, whole in chunk_bounds(lines):
                     if whole:
-                        chunk = b"\n".join(lines[a:b])
-                        h = xxhash.xxh3_128_digest(chunk)
-                        row = (i, k, a, b, int.from_bytes(h[:8], "big", signed=True), int.from_bytes(h[8:], "big", signed=True), chunk)
-                        for c, v in zip(cols, row):
-                            c.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, (_, kind) in zip(cols, fields)], names=[n for n, _ in fields])
+                        rows.append((i, k, a, b, False, xxhash.xxh3_128_digest(b"\n".join(lines[a:b]))))
+                if passages and len(t) > 2 * PASSAGE_WORDS:
+                    rows += [(i, k, a, b, True, hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()) for a, b in passage_bounds(lines)]
+            *cols, h = zip(*rows) if rows else [()] * 6
+            cols += [[int.from_bytes(x[:8], "big", signed=True) for x in h], [int.from_bytes(x[8:], "big", signed=True) for x in h]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=names)
 
     return run
 
 
-def chunks(docs: DataFrame, with_bytes: bool = False) -> DataFrame:
-    """The removable chunks: doc_id, rk (the row's key), start, stop (lines), h1, h2 (128 bits of hash), and the bytes if asked for."""
+def marks(docs: DataFrame, passages: bool = False) -> DataFrame:
+    """doc_id, rk (the row's key), start, stop (lines), passage (or chunk), h1, h2 of what may be removed."""
     keyed = docs.select("doc_id", row_key().alias("rk"), "text")
-    return keyed.mapInArrow(_chunker(with_bytes), "doc_id long, rk binary, start int, stop int, h1 long, h2 long" + ", chunk binary" * with_bytes)
+    return keyed.mapInArrow(_marks(passages), "doc_id long, rk binary, start int, stop int, passage boolean, h1 long, h2 long")
 
 
-def _place():
-    return F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rk", "start")
+def repeated(at: DataFrame) -> DataFrame:
+    """The marks whose hash occurs more than once, with first: the place that keeps it, of the smallest doc_id (null last)."""
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rk", "start")
+    rep = at.groupBy("h1", "h2", "passage").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where("n > 1")
+    rep = rep.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), F.col("passage").alias("g3"), "first")
+    return at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")) & (F.col("passage") == F.col("g3"))).drop("g1", "g2", "g3")
 
 
-def repeated_chunks(docs: DataFrame) -> DataFrame:
-    """h1, h2, first for the chunks that occur more than once: first is the place that keeps it.
+def unlike(rows: DataFrame, text: str, again: DataFrame) -> DataFrame:
+    """g1, g2: hashes that chunks with different bytes share. Only repeated chunks are fetched; all copies of one are compared.
 
-    Chunks are grouped by hash and bytes, which compares them byte for byte; a
-    hash that two different chunks share names neither.
+    rows: documents with key and a text column; again: places rk, start, stop, h1, h2.
     """
-    same = chunks(docs, True).groupBy("h1", "h2", "chunk").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first"))
-    one = same.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("texts"), F.max("n").alias("n"), F.min("first").alias("first"))
-    return one.where("texts = 1 and n > 1").select("h1", "h2", "first")
+    wanted = again.groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "h1", "h2")).alias("spans"))
+    held = rows.join(wanted, F.col("key") == F.col("rk"))  # the same shuffle of rows as that of the removal
 
+    def run(batches):
+        for _, (texts, spans) in rows_of(batches, (text, "spans")):
+            found = [(s["h1"], s["h2"], b"\n".join(lines[s["start"] : s["stop"]])) for t, many in zip(texts, spans) for lines in [t.encode().split(b"\n")] for s in many]
+            yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], kind) for i, kind in enumerate((pa.int64(), pa.int64(), pa.binary()))], names=["g1", "g2", "chunk"])
 
-def repeated_passages(docs: DataFrame) -> DataFrame:
-    """rk, start, stop of each run of passage_bounds that lies elsewhere before: equal in 128 bits of a cryptographic hash, no overlap."""
-    at = docs.select("doc_id", row_key().alias("rk"), "text").mapInArrow(_windows, "doc_id long, rk binary, start int, stop int, h1 long, h2 long")
-    rep = at.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first")).where("n > 1")
-    rep = rep.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), "first")
-    again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")))
-    same = F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id"))
-    return again.where(~(same & (F.col("start") < F.col("first.start") + F.col("stop") - F.col("start")))).select("rk", "start", "stop")
+    same = held.mapInArrow(run, "g1 long, g2 long, chunk binary").groupBy("g1", "g2").agg(F.min("chunk").alias("a"), F.max("chunk").alias("b"))
+    return same.where("a <> b").select("g1", "g2")
 
 
 def beside(chunks: list[tuple[int, int]], passages: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -181,49 +159,53 @@ def beside(chunks: list[tuple[int, int]], passages: list[tuple[int, int]]) -> li
 def _joined(batches):
     kind = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
     for part, (spans,) in rows_of(batches, ("spans",)):
-        rows = [beside([(x["start"], x["stop"]) for x in s if x["chunk"]], [(x["start"], x["stop"]) for x in s if not x["chunk"]]) for s in spans]
+        rows = [beside([(x["start"], x["stop"]) for x in s if not x["passage"]], [(x["start"], x["stop"]) for x in s if x["passage"]]) for s in spans]
         yield pa.RecordBatch.from_arrays([part.column(0), pa.array([[{"start": a, "stop": b} for a, b in r] for r in rows], kind)], names=["rk", "spans"])
 
 
-def removals(docs: DataFrame, passages: bool = False) -> DataFrame:
-    """rk, doc, spans: the lines [start, stop) that each document loses, in order. Equal rows have one entry."""
-    rep = repeated_chunks(docs).select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), "first")
-    at = chunks(docs)
-    again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")))
-    again = again.where(~(F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id")) & (F.col("first.start") == F.col("start"))))
-    if not passages:
-        return again.groupBy("rk").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("spans"))
-    both = again.select("rk", "start", "stop", F.lit(True).alias("chunk")).unionByName(repeated_passages(docs).withColumn("chunk", F.lit(False)))
-    found = both.groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "chunk")).alias("spans"))
+def removals(docs: DataFrame, rows: DataFrame, text: str, passages: bool = False) -> DataFrame:
+    """rk, spans: the lines [start, stop) that each document loses, in order. Equal rows have one entry."""
+    again = repeated(marks(docs, passages))
+    bad = unlike(rows, text, again.where("not passage"))
+    again = again.join(bad, ~F.col("passage") & (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")), "left_anti")
+    home = F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id"))
+    ends = F.col("first.start") + F.when(F.col("passage"), F.col("stop") - F.col("start")).otherwise(1)  # a passage does not repeat itself by overlapping
+    found = again.where(~(home & (F.col("start") < ends))).groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "passage")).alias("spans"))
     return found.mapInArrow(_joined, "rk binary, spans array<struct<start:int,stop:int>>")
 
 
-def without_repeats(docs: DataFrame, passages: bool = False) -> DataFrame:
-    """docs, all columns and rows, with repeated chunks removed from text, and n_lines, n_removed_lines, n_removed_chunks.
+def _kept_lines(text: Column) -> Column:
+    """The text without its spans."""
+    lines = F.split(text, "\n", -1)
+    earlier = F.concat(F.array(F.struct(F.lit(0).alias("start"), F.lit(0).alias("stop"))), F.col("spans"))
+    # for each span: the lines kept before it, then its own; what lies behind the last is kept
+    keep = F.flatten(F.zip_with(F.col("spans"), F.slice(earlier, 1, F.size("spans")), lambda s, e: F.concat(F.array_repeat(F.lit(True), s["start"] - e["stop"]), F.array_repeat(F.lit(False), s["stop"] - s["start"]))))
+    return F.array_join(F.filter(F.zip_with(lines, keep, lambda x, k: F.when(F.coalesce(k, F.lit(True)), x)), lambda x: x.isNotNull()), "\n")
+
+
+def without_repeats(docs: DataFrame, passages: bool = False, counts: bool = True) -> DataFrame:
+    """docs, all columns and rows, with repeated chunks removed from text, and with counts n_lines, n_removed_lines, n_removed_chunks.
 
     With passages, so do all lines of a run of over PASSAGE_WORDS words that lies
     elsewhere before, whatever the chunks; each run of such lines outside removed
-    chunks counts as one chunk.
+    chunks counts as one chunk. Passages are told apart by 128 bits of a
+    cryptographic hash, chunks by their bytes.
 
     The first place of a chunk is that with the smallest doc_id (null last), then
     the first in the text. What is left of a text are its other lines, as they
     were; a text of which all goes is empty. Null texts stay null with 0 lines, and
     empty ones are one line. Rows equal in doc_id and text are one document and
-    stay alike. The three names replace columns of docs that have them.
+    stay alike. With counts, the three names replace columns of docs that have
+    them; without, all columns stay.
     """
     extra = ["n_lines", "n_removed_lines", "n_removed_chunks"]
-    columns = [c for c in docs.columns if c not in extra]
-    at = {c: f"c{i}" for i, c in enumerate(columns)}
-    named = docs.select([F.col(f"`{c}`").alias(a) for c, a in at.items()])
-    named = named.withColumn("key", row_key(at["doc_id"], at["text"]))
-    gone = removals(docs.select("doc_id", "text"), passages)
-    rows = named.join(gone, F.col("key") == F.col("rk"), "left")
-    lines = F.split(F.col(at["text"]), "\n", -1)
-    earlier = F.concat(F.array(F.struct(F.lit(0).alias("start"), F.lit(0).alias("stop"))), F.col("spans"))
-    # for each span: the lines kept before it, then its own; what lies behind the last is kept
-    keep = F.flatten(F.zip_with(F.col("spans"), F.slice(earlier, 1, F.size("spans")), lambda s, e: F.concat(F.array_repeat(F.lit(True), s["start"] - e["stop"]), F.array_repeat(F.lit(False), s["stop"] - s["start"]))))
-    left = F.array_join(F.filter(F.zip_with(lines, keep, lambda x, k: F.when(F.coalesce(k, F.lit(True)), x)), lambda x: x.isNotNull()), "\n")
-    text = F.when(F.col("spans").isNull(), F.col(at["text"])).otherwise(left)
-    n = F.coalesce(F.length(at["text"]) - F.length(F.translate(F.col(at["text"]), "\n", "")) + 1, F.lit(0))
+    docs = docs.select([F.col(f"`{c}`") for c in docs.columns if not counts or c not in extra])
+    rows, _ = named_rows(docs)
+    at = f"c{docs.columns.index('text')}"
+    gone = removals(docs.select("doc_id", "text"), rows, at, passages)
+    done = rows.join(gone, F.col("key") == F.col("rk"), "left")
+    text = F.when(F.col("spans").isNull(), F.col(at)).otherwise(_kept_lines(F.col(at)))
+    n = F.coalesce(F.length(at) - F.length(F.translate(F.col(at), "\n", "")) + 1, F.lit(0))
     removed = F.coalesce(F.aggregate("spans", F.lit(0), lambda a, s: a + s["stop"] - s["start"]), F.lit(0))
-    return rows.select(*[(text if c == "text" else F.col(a)).alias(c) for c, a in at.items()], n.cast("long").alias(extra[0]), removed.cast("long").alias(extra[1]), F.coalesce(F.size("spans"), F.lit(0)).cast("long").alias(extra[2]))
+    many = [n.cast("long"), removed.cast("long"), F.coalesce(F.size("spans"), F.lit(0)).cast("long")]
+    return done.select(*[(text if f"c{i}" == at else F.col(f"c{i}")).alias(c) for i, c in enumerate(docs.columns)], *[c.alias(x) for c, x in zip(many, extra) if counts])

@@ -122,27 +122,47 @@ def test_op9_on_odd_rows(odd, none, docs):
     assert simhash_gray.simhash_groups(none).count() == 0 and simhash_gray.one_of_each(none).count() == 0
 
 
-def brute_lines(rows):
+def brute_chunks(lines):
+    """Runs that end where the hash of the last three lines says so, of two lines at least; of two that are not blank."""
+    turn = lambda h, by: ((h << by) | (h >> (64 - by))) % 2**64
+    out, start = [], 0
+    for i in range(len(lines)):
+        mixed = 0
+        for back in range(min(3, i + 1)):
+            mixed ^= turn(xxhash.xxh3_64_intdigest(lines[i - back]), back)
+        if i + 1 == len(lines) or (i - start >= 1 and mixed * 0x9E3779B97F4A7C15 % 2**64 // 2**40 % 3 == 0):
+            if sum(bool(x.strip()) for x in lines[start : i + 1]) > 1:
+                out.append((start, i + 1))
+            start = i + 1
+    return out
+
+
+def brute_passages(lines):
+    """All shortest runs of over 50 words that begin, or end, at a line with words."""
+    words, n = [len(x.split()) for x in lines], len(lines)
+    total = np.r_[0, np.cumsum(words)]
+    found = set()
+    for k in range(n):
+        if words[k]:
+            end = int(np.searchsorted(total, total[k] + 50, "right"))  # the first place with over 50 words before it
+            start = int(np.searchsorted(total, total[k + 1] - 50)) - 1  # the last place with over 50 words behind it
+            found |= ({(k, end)} if end <= n else set()) | ({(start, k + 1)} if start >= 0 else set())
+    return sorted(found)
+
+
+def brute_lines(rows, passages=False):
     """(id, text) -> cleaned text, first places by id (null last), then row."""
     order = sorted({(i is None, i or 0, t) for i, t in rows if t is not None})
-    seen, out = {}, {}
-    count = {}
-    for none, i, t in order:
-        lines = t.encode().split(b"\n")
-        for a, b, whole in line_dedup.chunk_bounds(lines):
-            if whole:
-                count[b"\n".join(lines[a:b])] = count.get(b"\n".join(lines[a:b]), 0) + 1
-    for none, i, t in order:
-        lines, kept = t.encode().split(b"\n"), []
-        for a, b, whole in line_dedup.chunk_bounds(lines):
-            c = b"\n".join(lines[a:b])
-            if whole and c in seen:
-                continue
-            if whole:
-                seen[c] = True
-            kept += lines[a:b]
-        out[None if none else i, t] = b"\n".join(kept).decode()
-    return out
+    gone = {k: set() for k in range(len(order))}
+    for find in (brute_chunks, brute_passages)[: 1 + passages]:
+        seen = {}
+        for k, (_, _, t) in enumerate(order):
+            lines = t.encode().split(b"\n")
+            for a, b in find(lines):
+                home, at = seen.setdefault(b"\n".join(lines[a:b]), (k, a))
+                if (home, at) != (k, a) and (find is brute_chunks or home != k or a >= at + b - a):
+                    gone[k].update(range(a, b))
+    return {(None if none else i, t): "\n".join(x for n, x in enumerate(t.split("\n")) if n not in gone[k]) for k, (none, i, t) in enumerate(order)}
 
 
 def test_chunks_follow_the_content():
@@ -154,24 +174,32 @@ def test_chunks_follow_the_content():
     common = bounds(a) & bounds(b)
     assert sum(c.count(b"\n") + 1 for c in common) >= 30
     assert line_dedup.chunk_bounds([]) == [] and line_dedup.chunk_bounds([b""]) == [(0, 1, False)]
-    passage = b"w " * 60
-    assert (1, 2, True) in line_dedup.chunk_bounds([b"x", passage, b"y"])
-    assert max(j - i for i, j, _ in line_dedup.chunk_bounds([b"same"] * 2000)) <= line_dedup.MOST_LINES
+    for _ in range(200):
+        lines = [rng.choice([b"", b"x", b"y z", f"line {rng.randrange(6)}".encode()]) for _ in range(rng.randrange(30))]
+        assert [(i, j) for i, j, w in line_dedup.chunk_bounds(lines) if w] == brute_chunks(lines)
+        many = [b"w " * rng.randrange(40) for _ in range(rng.randrange(12))]
+        assert line_dedup.passage_bounds(many) == brute_passages(many)
+    # long texts too: one line more moves no boundary but those near it, however far the next ones are
+    for lines in ([b"same"] * 3000, [f"{k % 7}".encode() for k in range(3000)], [rng.randbytes(9) for _ in range(3000)]):
+        ends, moved = ({j - at for _, j, _ in line_dedup.chunk_bounds(x)} for at, x in ((0, lines), (1, [b"new", *lines])))
+        assert len({e for e in ends ^ moved if e > 30}) <= 1
 
 
 def test_op2_on_odd_rows(spark, odd, none, docs):
     long = "w " * 60
     more = spark.createDataFrame([(20, f"a\n{long}\nb"), (21, f"c\n{long}\nd"), (22, long), (23, "tail\n" + long)], "doc_id long, text string")
-    for df in (odd, docs, more):
+    for df, passages in ((odd, True), (docs, False), (docs, True), (more, True)):
         rows = [(r["doc_id"], r["text"]) for r in df.collect()]
-        want = brute_lines(rows)
-        done = line_dedup.without_repeats(df)
+        want = brute_lines(rows, passages)
+        done = line_dedup.without_repeats(df, passages)
         got = [(r["doc_id"], r["text"]) for r in done.collect()]
         assert sorted(map(str, got)) == sorted(str((i, None if t is None else want[i, t])) for i, t in rows)
         assert set(done.columns) == {*df.columns, "n_lines", "n_removed_lines", "n_removed_chunks"}
         assert done.where("n_lines < n_removed_lines").count() == 0
     assert line_dedup.without_repeats(none).count() == 0
-    kept = {r["doc_id"]: r["text"] for r in line_dedup.without_repeats(more).collect()}
+    own = odd.withColumn("n_lines", F.lit(777))
+    assert line_dedup.without_repeats(own, counts=False).columns == own.columns and {r["n_lines"] for r in line_dedup.without_repeats(own, counts=False).collect()} == {777}
+    kept = {r["doc_id"]: r["text"] for r in line_dedup.without_repeats(more, passages=True).collect()}
     assert kept == {20: f"a\n{long}\nb", 21: "c\nd", 22: "", 23: "tail"}
 
 
@@ -195,6 +223,26 @@ def test_op2_takes_passages_of_short_lines(spark, odd, none):
     assert line_dedup.without_repeats(odd, passages=True).count() == odd.count() and line_dedup.without_repeats(none, passages=True).count() == 0
 
 
+def test_chunks_that_share_a_hash_are_compared_by_their_bytes(spark):
+    rows = spark.createDataFrame([(b"1", "a\nb\nc\nd"), (b"2", "a\nb\nx\ny")], "key binary, c0 string")
+    again = spark.createDataFrame([(b"1", 0, 2, 5, 5), (b"2", 0, 2, 5, 5), (b"1", 2, 4, 6, 6), (b"2", 2, 4, 6, 6)], "rk binary, start int, stop int, h1 long, h2 long")
+    assert [tuple(r) for r in line_dedup.unlike(rows, "c0", again).collect()] == [(6, 6)]
+
+
+def test_documents_are_shuffled_once_for_both_joins(spark, docs):
+    conf = ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold")
+    was = spark.conf.get(conf[0])
+    try:
+        for k in conf:
+            spark.conf.set(k, "-1")
+        done = line_dedup.without_repeats(docs.select("doc_id", "text"), passages=True)
+        done.collect()
+        assert done._jdf.queryExecution().executedPlan().toString().count("ReusedExchange") >= 1
+    finally:
+        spark.conf.set(conf[0], was)
+        spark.conf.unset(conf[1])
+
+
 def test_passages_beside_chunks():
     rng = random.Random(10)
     for _ in range(300):
