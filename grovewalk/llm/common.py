@@ -13,18 +13,20 @@ from grovewalk.operators.walk import cut
 __all__ = ["cut", "ensure_checkpoint_dir", "load", "named_rows", "row_key", "rows_of"]
 
 
-def row_key(doc_id: str = "doc_id", text: str = "text") -> Column:
-    """A never-null key of a document row, 16 bytes; rows equal in id and text share it, others do not (128 bits of MD5)."""
-    none = F.concat(F.when(F.col(doc_id).isNull(), "n").otherwise("i"), F.when(F.col(text).isNull(), "n").otherwise("t"))
-    digest = F.unhex(F.md5(F.concat(none, F.coalesce(F.col(doc_id).cast("string"), F.lit("")), F.lit(":"), F.coalesce(F.col(text), F.lit(""))).cast("binary")))
+def row_key(doc_id: str = "doc_id", text: str = "text", source: str | None = None) -> Column:
+    """A never-null key of a document row, 16 bytes; rows equal in id and text (and source) share it, others do not (128 bits of MD5)."""
+    columns = [c for c in (doc_id, source, text) if c]
+    none = [F.when(F.col(c).isNull(), "0").otherwise("1") for c in columns]
+    held = [x for c in columns for x in (F.lit(":"), F.coalesce(F.col(c).cast("string"), F.lit("")))]
+    digest = F.unhex(F.md5(F.concat(*none, *held).cast("binary")))
     return F.coalesce(digest, F.lit(b""))  # as Spark need not test it for null, shuffles by it are alike and shared
 
 
-def named_rows(docs: DataFrame) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+def named_rows(docs: DataFrame, source: bool = False) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
     """docs with columns c0, c1 ... that clash with no name, and key; and what selects the columns of docs again."""
     at = [f"c{i}" for i in range(len(docs.columns))]
     rows = docs.toDF(*at)
-    key = row_key(at[docs.columns.index("doc_id")], at[docs.columns.index("text")])
+    key = row_key(*[at[docs.columns.index(c)] for c in ("doc_id", "text", "source")[: 2 + source]])
     return rows.withColumn("key", key), lambda df: df.select([F.col(a).alias(c) for a, c in zip(at, docs.columns)])
 
 

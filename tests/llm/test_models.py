@@ -274,11 +274,12 @@ def brute_mix(rows, seed=11):
         left = sum(total.values()) - sum(target.values())
     out = []
     for s in names:
-        mine = sorted((int(hashlib.md5(f"{seed}:{'' if i is None else i}".encode()).hexdigest()[:15], 16), size(t), i) for i, t, x in rows if x == s)
+        md5 = lambda x: hashlib.md5(x.encode()).hexdigest()
+        mine = sorted((int(md5(f"{seed}:{'' if i is None else i}:{md5(t or '')}")[:15], 16), size(t), i is not None, i) for i, t, x in rows if x == s)
         budget, at = round(target[s]), 0
         passes = budget // total[s] if total[s] else 0
         rest = budget - passes * total[s]
-        for _, z, i in mine:
+        for _, z, _, i in mine:
             out.append((-1 if i is None else i, z, total[s], round(target[s], 6), passes * z + max(0, min(z, rest - at))))
             at += z
     return sorted(out)
@@ -293,6 +294,18 @@ def test_op7_against_brute_force(odd, none, docs, rows_per_range):
     assert source_mix.mix(none).count() == 0
 
 
+def test_equal_rows_are_many_documents(spark):
+    """Ids that are null or repeat do not put their rows into one range, nor do equal rows; each is a document."""
+    rows = [(None, f"text of {k} words" + " w" * (k % 5), "a") for k in range(300)] + [(7, "the same words again", "a")] * 500 + [(k, "other", "b") for k in range(9)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    got = source_mix.mix(df, rows_per_range=20).select(F.coalesce("doc_id", F.lit(-1)), "size", "source_size", F.round("target", 6), "taken")
+    assert sorted(map(tuple, got.collect())) == brute_mix(rows)
+    keys = df.select(source_mix.random_key(F.col("doc_id"), F.col("text"), 11).alias("k"))
+    assert keys.distinct().count() >= 300
+    mixed = source_mix.mixed_documents(df)
+    assert mixed.select(F.sum(source_mix.word_count(F.col("text")))).first()[0] == sum(r[-1] for r in brute_mix(rows))
+
+
 def test_deep_trees_of_sums(spark):
     rows = spark.range(3000).select((F.col("id") % 2).cast("int").alias("sid"), F.pmod(F.xxhash64("id"), F.lit(1 << 18)).alias("bucket"), (F.col("id") % 7).alias("z")).groupBy("sid", "bucket").agg(F.sum("z").alias("z"))
     got = sorted((r["sid"], r["bucket"], r["before"]) for r in source_mix._before(rows, 18).collect())
@@ -309,7 +322,7 @@ def test_mixed_documents_hold_what_is_taken(odd, none, docs):
         assert mixed.columns == df.columns
         taken = source_mix.mix(df).agg(F.sum("taken")).first()[0]
         words = mixed.select(F.sum(source_mix.word_count(F.col("text")))).first()[0]
-        assert abs(words - taken) <= 3
+        assert words == taken
     assert source_mix.mixed_documents(none).count() == 0
 
 
@@ -323,7 +336,7 @@ def test_pipeline_against_its_stages_by_hand(spark, small, tmp_path):
 
     docs = spark.read.parquet(f"{small}/documents.parquet")
     rows = [(r["doc_id"], r["text"], r["source"]) for r in docs.collect() if r["text"] and any(map(str.isalpha, r["text"]))]
-    clean = brute_lines([(i, t) for i, t, _ in rows])
+    clean = brute_lines([(i, t) for i, t, _ in rows], passages=True)
     rows = [(i, clean[i, t], s) for i, t, s in rows]
     fp = {i: brute_fingerprint(t) for i, t, _ in rows}
     group = union([(a, b) for a in fp for b in fp if (fp[a] ^ fp[b]).bit_count() <= 3], fp)
