@@ -9,23 +9,26 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from grovewalk.llm import bpe_codec, language_id, line_dedup, simhash_gray, source_mix
 from grovewalk.llm.common import ensure_checkpoint_dir
 from grovewalk.llm.queries import tokenizer_path
 
 
+def recounted(docs: DataFrame) -> DataFrame:
+    """docs with n_chars, if they have it, as the length of the text."""
+    return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else docs
+
+
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Learn languages from the labelled documents and keep those whose text is in one of them; documents without a letter, or that fit none, go."""
     return language_id.in_languages(docs, language_id.train(docs), reject=True)
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Remove chunks of lines that an earlier document has; all documents stay, n_chars follows the text."""
-    from pyspark.sql import functions as F
-
-    done = line_dedup.without_repeats(docs).select(*docs.columns)
-    return done.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else done
+    """Remove chunks of lines, and passages of over 50 words, that an earlier document has; all documents stay."""
+    return recounted(line_dedup.without_repeats(docs, passages=True, counts=False))
 
 
 def dedup_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -35,7 +38,7 @@ def dedup_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeat, cut and drop documents so that the sources reach their target weights."""
-    return source_mix.mixed_documents(docs)
+    return recounted(source_mix.mixed_documents(docs))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
