@@ -167,69 +167,118 @@ def test_trigram_counts_do_not_depend_on_slices(monkeypatch):
     assert (language_id.trigram_counts(ROWS[3][1]) == whole).all()
 
 
-def test_network_probabilities_sum_to_one():
-    net = pseudo_likelihood.WindowNetwork.start()
-    flat = np.array([0, 0, 5, 9, 7, 0, 0], np.int32)
-    total = 0.0
-    for w in range(0, pseudo_likelihood.VOCABULARY):
-        f = flat.copy()
-        f[3] = w
-        # the hidden token is not in its own window, so the other windows stay as they are
-        total += np.exp(net.log_probability(np.where(np.arange(7) == 3, w, flat), np.array([3]))[0])
-    assert abs(total - 1) < 1e-4
-
-
-def test_gradients_lower_the_loss():
-    rng = np.random.default_rng(4)
-    docs = [np.array([1 + (k * 7 + s) % 50 for k in range(60)], np.int32) for s in rng.integers(0, 50, 400)]
-    flat, at = pseudo_likelihood.laid_out(docs)
-    net = pseudo_likelihood.WindowNetwork.start()
-    memory = [np.full(w.shape, 1e-4) for w in net.weights()]
-    before = net.log_probability(flat, at).mean()
-    for _ in range(4):
-        net.train(flat, at, memory)
-    after = net.log_probability(flat, at).mean()
-    shuffled = flat.copy()
-    shuffled[at] = rng.permutation(flat[at])
-    assert after > before + 3 and after > net.log_probability(shuffled, at).mean() + 0.1
-
-
-def test_op5_on_odd_rows(odd, none, docs):
-    net = pseudo_likelihood.train(docs)
-    rows = {r["doc_id"]: r for r in pseudo_likelihood.score(odd, net).collect()}
-    assert rows[2]["n_tokens"] == rows[3]["n_tokens"] == 0 and rows[2]["log_likelihood"] == 0
-    assert rows[5]["log_likelihood"] == pytest.approx(rows[6]["log_likelihood"], abs=1e-3)
-    for i, t in ((r[0], r[1]) for r in ROWS if r[0] == 1):
-        flat, at = pseudo_likelihood.laid_out([pseudo_likelihood.Numbering()(t)])
-        assert rows[i]["log_likelihood"] == pytest.approx(net.log_probability(flat, at).sum(), abs=1e-3) and rows[i]["n_tokens"] == len(t.split())
-    assert pseudo_likelihood.score(odd, net).count() == len(ROWS) and pseudo_likelihood.score(none, net).count() == 0
-    again = pseudo_likelihood.train(docs)
-    assert (again.flat() == net.flat()).all()
-    assert (pseudo_likelihood.train(none).flat() == pseudo_likelihood.WindowNetwork.start().flat()).all()
-    mean = pseudo_likelihood.score(docs, net).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
-    untrained = pseudo_likelihood.score(docs, pseudo_likelihood.WindowNetwork.start()).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
-    assert mean > untrained + 0.5
-
-
-def test_op5_scores_words_and_not_their_buckets(spark, monkeypatch):
-    """A junk word in the bucket of a frequent one is unlikely; kept words outside memory are scored by the join alike."""
-    bucket = lambda w: zlib.crc32(w.encode()) % (pseudo_likelihood.VOCABULARY - 1)
-    junk = next(w for k in range(10**6) if bucket(w := f"zq{k}") == bucket("the"))
-    second = next(w for k in range(10**6) if bucket(w := f"xv{k}") == bucket("the"))
-    corpus = spark.createDataFrame([(k, "the cat saw the dog and the bird") for k in range(200)] + [(k, f"a {second} came by") for k in range(200, 203)], "doc_id long, text string").repartition(2)
-    asked = spark.createDataFrame([(1, "cat saw the dog"), (2, f"cat saw {junk} dog"), (3, f"cat saw {second} dog"), (4, ""), (5, None)], "doc_id long, text string")
-    net = pseudo_likelihood.train(corpus)
-    assert net.rare is None
-    got = {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(asked, net).collect()}
-    assert got[1] - got[3] == pytest.approx(np.log(600 / 3), abs=1e-3) and got[2] < got[3] - 10 and got[4] == got[5] == 0
-    # the shares of a bucket sum to one over kept words and the others
-    held = net.words.ids % pseudo_likelihood.VOCABULARY == bucket("the") + 1
-    assert np.exp(net.words.share[held]).sum() + np.exp(net.words.other[bucket("the") + 1]) * 2.0**pseudo_likelihood.SPELLING_BITS == pytest.approx(1)
-    monkeypatch.setattr(pseudo_likelihood, "ALL_HELD", 3)
-    monkeypatch.setattr(pseudo_likelihood, "HEAD", 3)
-    few = pseudo_likelihood.train(corpus)
-    assert few.rare is not None and len(few.words.ids) <= 3
-    assert {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(asked, few).collect()} == pytest.approx(got, abs=1e-5)
+def brute_score(text, net, counts, classes):
+    """Log-likelihood word by word from the unfolded network and plain sums: counts by word, classes by word and class."""
+    pl, words = pseudo_likelihood, pseudo_likelihood.tokens(text)
+    kept = {w for w, n in counts.items() if n >= pl.LEAST_COUNT}
+    rest, left, once = (np.ones((pl.ENDINGS, pl.CLASSES)), np.zeros(pl.ENDINGS), np.zeros(pl.ENDINGS))
+    for w, n in counts.items():
+        if w not in kept:
+            rest[pl.ending(w)] += classes[w]
+            left[pl.ending(w)] += n
+            once[pl.ending(w)] += n
+    total = rest.sum(axis=0) + sum(classes[w] for w in kept)
+    out = 0.0
+    for i, w in enumerate(words):
+        around = [net.input(words[i + p]) if 0 <= i + p < len(words) else 0 for p in pl.PLACES]
+        h = sum((net.left if p < 0 else net.right)[x].astype(float) for p, x in zip(pl.PLACES, around)) / len(pl.PLACES)
+        z = np.exp(h @ net.out + net.bias)
+        e = pl.ending(w)
+        share = classes[w] if w in kept else rest[e] * (once[e] + 1) / (left[e] + 1) / 2.0**pl.SPELLING_BITS
+        out += np.log(z / z.sum() @ (share / total))
+    return out
+
+
+def test_op5_scores_against_brute_force(spark, docs, monkeypatch):
+    pl = pseudo_likelihood
+    model = pl.train(docs)
+    net = pl.fit_network(pl.sample(docs))
+    texts = [r["text"] for r in docs.collect()]
+    counts, classes = {}, {}
+    gate = net.folded()
+    for t in texts:
+        words = pl.tokens(t)
+        flat, at = pl.laid_out([np.array([net.input(w) for w in words], np.int64)])
+        for w, q in zip(words, np.rint(gate.weights(flat, at) * pl.UNIT) if words else []):
+            counts[w] = counts.get(w, 0) + 1
+            classes[w] = classes.get(w, 0) + q.astype(float)
+    got = {r["doc_id"]: r for r in pl.score(docs, model).collect()}
+    for r in docs.limit(25).collect():
+        assert got[r["doc_id"]]["n_tokens"] == len(pl.tokens(r["text"]))
+        assert got[r["doc_id"]]["log_likelihood"] == pytest.approx(brute_score(r["text"], net, counts, classes), rel=1e-5)
+    # kept words outside memory are scored by a join: alike but for their classes, which are those of their ending
+    monkeypatch.setattr(pl, "ALL_HELD", 3)
+    monkeypatch.setattr(pl, "JOINED_SHARE", 0.5)
+    few = pl.train(docs)
+    assert few.rare is not None and 3 < len(few.ids) < len(model.ids)
+    far = {r["doc_id"]: r["per_token"] for r in pl.score(docs, few).collect()}
+    assert max(abs(far[i] - got[i]["per_token"]) for i in far) < 0.8 and abs(np.mean([far[i] - got[i]["per_token"] for i in far])) < 0.2
+
+
+def test_probabilities_sum_to_one(docs):
+    """Over held words, kept ones that are not held, and the spellings of all others, given any window."""
+    pl = pseudo_likelihood
+    model = pl.train(docs)
+    flat = np.array([0, 0, 5, 9, 5000, 0, 0])
+    p = model.gate.weights(flat, np.array([2, 3, 4]))
+    assert p.sum(axis=1) == pytest.approx(1, abs=1e-5) and model.shares.sum(axis=0) == pytest.approx(1, abs=1e-4)
+    assert (p @ model.shares.T).sum(axis=1) == pytest.approx(1, abs=1e-4)
+    assert np.abs(model.other + pl.SPELLING_BITS * np.log(2)).max() < 1e-9  # nothing is kept that is not held: other words share all of it
+
+
+def test_context_tells_more_than_frequency():
+    """Held out, the window adds most of a nat to the frequencies of the same words; without it, or with a wrong one, nothing."""
+    pl = pseudo_likelihood
+    import pyarrow.parquet as pq
+
+    texts = [t for t in pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["text"]).column(0).to_pylist() if t and len(t) < 20_000]
+    random.Random(3).shuffle(texts)
+    net = pl.fit_network(texts[:2500])
+    gate = net.folded()
+    lay = lambda ts: pl.laid_out([np.array([net.input(w) for w in pl.tokens(t)], np.int64) for t in ts])
+    (flat, at), (held, places) = lay(texts[:2500]), lay(texts[2500:3000])
+    n = len(net.left)
+    p = gate.weights(flat, at)
+    shares = np.stack([np.bincount(flat[at], p[:, k], n) for k in range(pl.CLASSES)], axis=1) + 1 / n
+    shares /= shares.sum(axis=0)
+    plain = np.bincount(flat[at], minlength=n) + 1.0
+    score = lambda x, y: np.log((gate.weights(x, y) * shares[held[places]]).sum(axis=1)).mean()
+    unigram = np.log(plain / plain.sum())[held[places]].mean()
+    shuffled = held.copy()
+    shuffled[places] = np.random.default_rng(1).permutation(held[places])
+    assert score(held, places) > unigram + 0.8 and score(shuffled, places) < unigram
+
+
+def test_op5_does_not_depend_on_partitions(spark, small):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    found = []
+    for n in (1, 16):
+        df = docs.repartition(n)
+        found.append(sorted(tuple(r) for r in pseudo_likelihood.score(df, pseudo_likelihood.train(df)).collect()))
+    assert found[0] == found[1]
+
+
+def test_op5_on_odd_rows(spark, odd, none, docs):
+    pl = pseudo_likelihood
+    model = pl.train(docs)
+    rows = {r["doc_id"]: r for r in pl.score(odd, model).collect()}
+    assert rows[2]["n_tokens"] == rows[3]["n_tokens"] == 0 and rows[2]["log_likelihood"] == rows[3]["log_likelihood"] == 0
+    assert rows[5]["log_likelihood"] == rows[6]["log_likelihood"] == rows[7]["log_likelihood"]
+    assert pl.score(odd, model).count() == len(ROWS) and pl.score(none, model).count() == 0
+    untrained = pl.train(none)
+    assert not len(untrained.ids) and pl.score(odd, untrained).count() == len(ROWS) and pl.train(odd).rare is None
+    mean = lambda m: pl.score(docs, m).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
+    assert mean(model) > mean(untrained) + 5
+    copies = docs.limit(3).withColumn("x", F.explode(F.sequence(F.lit(1), F.lit(400)))).drop("x").unionByName(docs)
+    assert len(pl.sample(copies)) == len(pl.sample(docs)) and len(pl.sample(docs, 10)) <= 15
+
+
+def test_op5_scores_words_and_not_their_endings(spark):
+    """A junk word that ends like a frequent one is unlikely; what occurs twice is told from what occurs once."""
+    corpus = spark.createDataFrame([(k, "the cat saw the dog and the bird") for k in range(200)] + [(k, "a xothe came by") for k in range(200, 203)] + [(300, "zquthe")], "doc_id long, text string").repartition(2)
+    asked = spark.createDataFrame([(1, "cat saw the dog"), (2, "cat saw zquthe dog"), (3, "cat saw xothe dog"), (4, ""), (5, None)], "doc_id long, text string")
+    got = {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(asked, pseudo_likelihood.train(corpus)).collect()}
+    assert got[1] > got[3] + 3 and got[3] > got[2] + 10 and got[4] == got[5] == 0
 
 
 def test_nn_pu_risk_is_the_corrected_one():
