@@ -277,12 +277,40 @@ def test_op10_against_brute_force(spark, tile, small):
     assert embedding_tiles.embedding_groups(df.where("false")).count() == 0
 
 
-def test_bounds_never_lose_a_pair():
+def test_bounds_never_lose_a_pair(monkeypatch):
     rng = np.random.default_rng(6)
     x = rng.standard_normal((300, 64)) * np.linspace(2, 0.1, 64)
     x[150:] = x[:150] + rng.standard_normal((150, 64)) * 0.25
     x /= np.linalg.norm(x, axis=1, keepdims=True)
-    rotation = embedding_tiles.Rotation([r.tobytes() for r in x], 300)
+    rotation = embedding_tiles.Rotation([r.tobytes() for r in x])
+    monkeypatch.setattr(embedding_tiles, "BLOCK", 20_000)
     for least in (0.2, 0.8, 0.93):
-        i, j = embedding_tiles.linked_pairs(x, x, rotation.turn(x), rotation.turn(x), least)
-        assert set(zip(i.tolist(), j.tolist())) == set(zip(*(a.tolist() for a in np.nonzero(x @ x.T >= least))))
+        found = [p for i, j in embedding_tiles.linked_pairs(x, x, rotation.turn(x), rotation.turn(x), least) for p in zip(i.tolist(), j.tolist())]
+        assert len(found) == len(set(found)) and set(found) == set(zip(*(a.tolist() for a in np.nonzero(x @ x.T >= least))))
+
+
+def test_tiles_grow_with_the_table_and_boxes_leave_pairs(spark):
+    """Vectors along an arc: a tile is near its neighbours only, and the tiles stay of one size."""
+    angle = np.linspace(0, 3, 1200)
+    rows = [(k, 1, [float(np.cos(a)), float(np.sin(a)), 0.1, 0.0]) for k, a in enumerate(angle)]
+    heads = {}
+    for n in (300, 1200):
+        df = spark.createDataFrame(rows[:: 1200 // n], "vec_id long, label int, embedding array<double>")
+        raw = [np.array(r[2]).tobytes() for r in rows]
+        rotation = embedding_tiles.Rotation(raw)
+        laid = df.select("label", F.lit(4).alias("dim"), F.col("vec_id").alias("node"), F.lit(1).cast("long").alias("n"), "embedding").orderBy("node")
+        laid = laid.repartitionByRange(1, "node").sortWithinPartitions("node")
+
+        def pack(batches):
+            import pyarrow as pa
+
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([*b.columns[:4], pa.array([np.array(v).tobytes() for v in b.column(4).to_pylist()], pa.binary())], names=["label", "dim", "node", "n", "raw"])
+
+        import pyarrow as pa
+
+        packed = laid.mapInArrow(pack, "label int, dim int, node long, n long, raw binary")
+        tiles = packed.mapInArrow(embedding_tiles._tiles(20, rotation, np.dtype(np.float64), pa.int32()), "label int, dim int, place long, nodes binary, many binary, raws binary, low array<double>, high array<double>").cache()
+        heads[n] = (tiles.count(), embedding_tiles.near_tiles(tiles, 0.999).count())
+    assert heads[300][0] == 15 and heads[1200][0] == 60
+    assert heads[1200][1] < 5 * heads[1200][0]
