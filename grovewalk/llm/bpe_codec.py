@@ -20,8 +20,10 @@ from pyspark.sql import DataFrame
 
 from grovewalk.llm.common import rows_of
 
-#: Pieces that are kept with their ids; beyond, the store starts anew. It changes no result.
-STORE_PIECES = 700_000
+#: Bytes of pieces, with their ids, that are kept; beyond, the store starts anew. It changes no result.
+STORE_BYTES = 160_000_000
+#: What a kept piece takes besides a byte a character and eight an id.
+PIECE_BYTES = 170
 #: Pieces are indexed together up to about so many bytes.
 BLOCK_BYTES = 1_000_000
 
@@ -59,6 +61,7 @@ class PairIndexBpe:
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")").split if self.special else None
         self.one = list(range(max(self.bytes_of) + 1))  # the same object for an id in all pieces
         self.known: dict[str, tuple[int, ...]] = {}
+        self.held_bytes = 0
 
     def merge(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
         """The ids of each piece, by one index over all of them."""
@@ -127,12 +130,15 @@ class PairIndexBpe:
             while end < len(new) and (end == start or size < BLOCK_BYTES):
                 size += len(new[end])
                 end += 1
-            self.known.update(zip(new[start:end], self.merge([p.encode() for p in new[start:end]])))
+            merged = self.merge([p.encode() for p in new[start:end]])
+            self.known.update(zip(new[start:end], merged))
+            self.held_bytes += PIECE_BYTES * len(merged) + size + 8 * sum(map(len, merged))
             start = end
 
     def encode_batch(self, texts: list[str]) -> list[list[int]]:
-        if len(self.known) > STORE_PIECES:
+        if self.held_bytes > STORE_BYTES:
             self.known.clear()
+            self.held_bytes = 0
         out, cut = [], [self.pieces(t) for t in texts]
         self.learn({p for pieces in cut for p in pieces})
         for pieces in cut:

@@ -12,15 +12,18 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from grovewalk.llm.common import rows_of
 
 BUCKETS = 1 << 13
-#: Training takes at most so many documents of a language, those with the smallest hash of their id, of at most so many characters.
-SAMPLE_PER_LANGUAGE = 500
+#: Training takes at most so many different documents of a language, those with the smallest hash, of at most so many
+#: characters; where there are many languages, so many of all together.
+SAMPLE_PER_LANGUAGE, SAMPLE_ALL = 500, 20_000
 SAMPLE_CHARS = 20_000
+#: More language codes than this are an error.
+MOST_LANGUAGES = 1000
 #: Score of a duel won by margin m: 1 / (1 + exp(-STEEPNESS m)).
 STEEPNESS = 4.0
 #: A language's trigram profile gives this share to all buckets alike.
@@ -191,24 +194,25 @@ def fold(n: int) -> Column:
 
 
 def training_sample(docs: DataFrame, learns: Column, per_language: int = SAMPLE_PER_LANGUAGE, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[str]]:
-    """Texts and languages of the bounded sample. Languages of at most 1000 most frequent codes.
+    """Texts and languages of the bounded sample; rarer languages come whole.
 
-    A share of ids by hash is read so that each language gets about per_language
-    documents; rarer languages come whole.
+    A share of texts by hash is read so that each language gets about half as many
+    again as it may have; equal texts count once, and the smallest hashes stay, all
+    before anything reaches the driver.
     """
     fit = docs.where(learns & F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.length("text") <= chars) & (F.length("text") > 0))
-    counts = fit.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(1000).collect()
+    counts = fit.groupBy("lang").count().limit(MOST_LANGUAGES + 1).collect()
+    if len(counts) > MOST_LANGUAGES:
+        raise ValueError(f"over {MOST_LANGUAGES} languages: merge codes, or learn from fewer")
     if not counts:
         return [], []
-    share = F.create_map(*[v for r in counts for v in (F.lit(r["lang"]), F.lit(min(1.0, per_language / r["count"])))])
-    draw = F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(1 << 20)) / (1 << 20)
-    rows = fit.where(draw < share[F.col("lang")]).select("lang", "text", F.xxhash64(F.lit(3), "doc_id").alias("h")).collect()
-    rows = sorted(rows, key=lambda r: (r["h"], r["text"]))
-    kept: dict[str, list[str]] = {}
-    for r in rows:
-        if len(mine := kept.setdefault(r["lang"], [])) < 2 * per_language:
-            mine.append(r["text"])
-    pairs = [(t, lang) for lang in sorted(kept) for t in kept[lang]]
+    most = max(8, min(per_language, SAMPLE_ALL // len(counts)))
+    share = F.create_map(*[v for r in counts for v in (F.lit(r["lang"]), F.lit(min(1.0, 1.5 * most / r["count"])))])
+    draw = F.pmod(F.xxhash64(F.lit(3), "doc_id", "text"), F.lit(1 << 20)) / (1 << 20)
+    some = fit.where(draw < share[F.col("lang")]).select("lang", "text", F.xxhash64(F.lit(3), "text").alias("h")).dropDuplicates(["lang", "h"])
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))
+    rows = some.withColumn("place", place).where(F.col("place") <= most).select("lang", "text", "h").collect()
+    pairs = [(r["text"], r["lang"]) for r in sorted(rows, key=lambda r: (r["lang"], r["h"], r["text"]))]
     return [t for t, _ in pairs], [lang for _, lang in pairs]
 
 

@@ -19,11 +19,11 @@ from pyspark.sql import functions as F
 
 from grovewalk.llm.common import rows_of
 
-#: At most so many positives and unlabelled documents train, those with the smallest hash of their id, each of at most so many characters.
-POSITIVES, UNLABELLED, SAMPLE_CHARS = 2000, 6000, 20_000
+#: At most so many different positives train, and so many unlabelled documents beside the counts of words of all, those with the smallest hash.
+POSITIVES, UNLABELLED = 2000, 6000
 WORDS = 2048
-#: A word is a feature if positives have it more often, in three documents at least, with this chi-square.
-SIGNIFICANT = 30.0
+#: A word is a feature if positives have it more often, in so many documents at least, with this chi-square.
+LEAST_DOCUMENTS, SIGNIFICANT = 3, 30.0
 _words = regex.compile(r"\p{L}+").findall
 
 
@@ -42,17 +42,16 @@ class ToxicModel:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def choose_words(positive: list[set[str]], unlabelled: list[set[str]], most: int = WORDS) -> list[str]:
-    """The words that positives have significantly more often than unlabelled documents, the best by chi-square first."""
-    p, u = Counter(w for s in positive for w in s), Counter(w for s in unlabelled for w in s)
-    n, m = max(1, len(positive)), max(1, len(unlabelled))
+def choose_words(p: dict[str, int], n: int, u: dict[str, int], m: int, most: int = WORDS) -> list[str]:
+    """The words that positives (p of n) have significantly more often than unlabelled documents (u of m), the best by chi-square first."""
+    n, m = max(1, n), max(1, m)
 
     def chi(w: str) -> float:
-        a, b = p[w], u[w]
+        a, b = p[w], u.get(w, 0)
         share = (a + b) / (n + m)
         return (a / n - b / m) ** 2 * n * m / ((n + m) * share * max(1e-9, 1 - share))
 
-    found = {w: chi(w) for w in p if p[w] >= 3 and p[w] / n > u[w] / m}
+    found = {w: chi(w) for w in p if p[w] >= LEAST_DOCUMENTS and p[w] / n > u.get(w, 0) / m}
     return sorted((w for w, c in found.items() if c >= SIGNIFICANT), key=lambda w: (-found[w], w))[:most]
 
 
@@ -68,11 +67,11 @@ def nn_pu_risk(zp: np.ndarray, zu: np.ndarray, prior: float) -> tuple[float, flo
     return prior * np.logaddexp(0, -zp).mean(), np.logaddexp(0, zu).mean() - prior * np.logaddexp(0, zp).mean()
 
 
-def fit(positive: list[set[str]], unlabelled: list[set[str]], prior: float, steps: int = 400, rate: float = 0.05, l1: float = 4e-3, back: float = 1.0) -> ToxicModel:
+def fit(positive: list[set[str]], unlabelled: list[set[str]], features: list[str], prior: float, steps: int = 400, rate: float = 0.05, l1: float = 4e-3, back: float = 1.0) -> ToxicModel:
     """Weights by Adam on the non-negative risk, with soft thresholds that keep most weights at 0."""
     if not positive or not unlabelled:
         return ToxicModel({}, np.zeros(0), -30.0)
-    index = {w: i for i, w in enumerate(choose_words(positive, unlabelled))}
+    index = {w: i for i, w in enumerate(features)}
     xp, xu = _design(positive, index), _design(unlabelled, index)
     w, m, v = np.zeros(len(index) + 1), np.zeros(len(index) + 1), np.zeros(len(index) + 1)
     w[-1] = np.log(prior / (1 - prior))
@@ -99,26 +98,49 @@ def fold(n: int) -> Column:
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % n
 
 
-def _first_ids(ids: DataFrame, n: int) -> DataFrame:
-    """The n ids with the smallest hash."""
-    return ids.where(F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64(F.lit(5), "doc_id"), "doc_id").limit(n)
+def _first_texts(docs: DataFrame, n: int, share: float) -> list[str]:
+    """The n different texts with the smallest hash; about the share of the rows is read, equal texts count once, before anything reaches the driver."""
+    draw = F.shiftrightunsigned(F.xxhash64(F.lit(5), "text"), 11)
+    some = docs.select("text", draw.alias("h")).where(F.col("h") <= int(min(1.0, share) * (1 << 53))).dropDuplicates(["h"])
+    return [r["text"] for r in some.orderBy("h").limit(n).collect()]
+
+
+def word_documents(docs: DataFrame, words: set[str]) -> dict[str, int]:
+    """How many rows of docs have each of the words: counted over all of them, a row a word and partition."""
+    held = docs.sparkSession.sparkContext.broadcast(words)
+
+    def run(batches):
+        counts: Counter = Counter()
+        for _, (texts,) in rows_of(batches, ("text",)):
+            for t in texts:
+                counts.update(held.value.intersection(_words((t or "").lower())))
+        yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], names=["word", "n"])
+
+    return {r["word"]: r["n"] for r in docs.select("text").mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()}
 
 
 def train(docs: DataFrame, labels: DataFrame, learns: Column | None = None) -> ToxicModel:
-    """A model from the labels on the rows that learns selects (all). Without a toxic label no text scores over 0."""
+    """A model from the labels on the rows that learns selects (all). Without a toxic label no text scores over 0.
+
+    Features are chosen by the words of all unlabelled documents; the risk is
+    estimated over a bounded sample of them. Long documents take part whole.
+    """
     learns = F.lit(True) if learns is None else learns
     known = labels.where(learns & F.col("toxic").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    share = known.agg(F.avg("toxic").alias("p")).first()["p"]
-    if not share:
-        return fit([], [], 0.5)
-    fits = docs.where(F.length("text") <= SAMPLE_CHARS)
-    toxic = _first_ids(known.where("toxic = 1").join(fits.select("doc_id"), "doc_id", "left_semi"), POSITIVES)
-    some = _first_ids(fits.where(learns), UNLABELLED)
-    # both samples are bounded, so both are broadcast
-    sample = fits.join(F.broadcast(toxic.select("doc_id", F.lit(1).alias("set")).unionByName(some.select("doc_id", F.lit(0).alias("set")))), "doc_id").select("set", "text").collect()
+    seen = known.agg(F.avg("toxic").alias("p"), F.sum("toxic").alias("toxic")).first()
+    if not seen["p"]:
+        return fit([], [], [], 0.5)
+    texts = docs.where(learns & F.col("text").isNotNull()).select("doc_id", "text")
+    toxic = _first_texts(texts.join(known.where("toxic = 1").select("doc_id"), "doc_id", "left_semi"), POSITIVES, 2 * POSITIVES / seen["toxic"])
     one: dict[str, str] = {}  # one string for each word, however many documents have it
-    sets = {k: sorted(({one.setdefault(w, w) for w in words_of(r["text"])} for r in sample if r["set"] == k), key=lambda s: (len(s), min(s, default=""))) for k in (0, 1)}
-    return fit(sets[1], sets[0], min(0.95, max(1e-3, float(share))))
+    sets = lambda found: sorted(({one.setdefault(w, w) for w in words_of(t)} for t in found), key=lambda s: (len(s), min(s, default="")))
+    positive = sets(toxic)
+    p = Counter(w for s in positive for w in s)
+    p = {w: k for w, k in p.items() if k >= LEAST_DOCUMENTS}
+    m = texts.count()
+    features = choose_words(p, len(positive), word_documents(texts, set(p)), m)
+    unlabelled = sets(_first_texts(texts, UNLABELLED, 1.5 * UNLABELLED / max(1, m)))
+    return fit(positive, unlabelled, features, min(0.95, max(1e-3, float(seen["p"]))))
 
 
 def score(docs: DataFrame, model: ToxicModel) -> DataFrame:

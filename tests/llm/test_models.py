@@ -281,6 +281,65 @@ def test_op5_scores_words_and_not_their_endings(spark):
     assert got[1] > got[3] + 3 and got[3] > got[2] + 10 and got[4] == got[5] == 0
 
 
+def test_samples_are_bounded_before_they_are_collected(spark, monkeypatch):
+    """One id, or one text, on many rows counts once; no language is left out silently."""
+    rows = [(7, f"the cat {k}", "en") for k in range(300)] + [(None, "le chat", "fr")] * 200 + [(k, f"die katze {k}", "de") for k in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(3)
+    texts, langs = language_id.training_sample(df, F.lit(True), per_language=50)
+    assert {x: langs.count(x) for x in set(langs)} == {"en": 50, "fr": 1, "de": 40} and len(set(texts)) == len(texts)
+    assert (texts, langs) == language_id.training_sample(df.repartition(5), F.lit(True), per_language=50)
+    monkeypatch.setattr(language_id, "MOST_LANGUAGES", 2)
+    with pytest.raises(ValueError):
+        language_id.training_sample(df, F.lit(True))
+    assert len(toxicity_pu._first_texts(df, 20, 0.5)) == 20 and len(toxicity_pu._first_texts(df.where("lang = 'fr'"), 20, 1.0)) == 1
+    want = {w: sum(w in t.split() for _, t, _ in rows) for w in ("cat", "katze", "chat")}
+    assert toxicity_pu.word_documents(df, {*want, "none"}) == want
+
+
+def brute_duels(model, text):
+    """Family, then language, by counting duels one by one over a dense vector."""
+    x = language_id.vector(text)
+
+    def best(d):
+        won = {c: [0, 0.0] for c in d.classes}
+        for (i, j), w, b in zip(d.pairs, d.weights, d.bias):
+            m = float((w.astype(float) * x).sum() + b)
+            won[d.classes[i if m >= 0 else j]][0] += 1
+            won[d.classes[i]][1] += m
+            won[d.classes[j]][1] -= m
+        return max(d.classes, key=lambda c: won[c])
+
+    return best(model.within[best(model.families)])
+
+
+def test_op4_and_op6_against_brute_force(spark, docs):
+    rows = docs.collect()
+    model = language_id.train(docs)
+    got = {r["doc_id"]: r["lang_pred"] for r in language_id.identify(docs, model).collect()}
+    assert all(got[r["doc_id"]] == brute_duels(model, r["text"]) for r in rows if r["text"])
+    toxic = toxicity_pu.ToxicModel({"the": 0, "cat": 1}, np.array([0.25, -1.5]), 0.1)
+    for r in toxicity_pu.score(docs, toxic).collect():
+        words = set(re.findall(r"[^\W\d_]+", next(x["text"] for x in rows if x["doc_id"] == r["doc_id"]).lower()))
+        assert r["score"] == pytest.approx(1 / (1 + np.exp(-(0.1 + 0.25 * ("the" in words) - 1.5 * ("cat" in words)))))
+
+
+def test_op6_steps_are_those_of_the_corrected_risk():
+    """The direction of a step is the numeric gradient of the risk, or of the negatives' risk where that is below zero."""
+    rng = np.random.default_rng(2)
+    positive = [{w for w in "abcd" if rng.random() < 0.6} for _ in range(40)]
+    unlabelled = [{w for w in "abcd" if rng.random() < 0.3} for _ in range(90)]
+    model = toxicity_pu.fit(positive, unlabelled, list("abcd"), 0.2, steps=3000, rate=0.01, l1=0.0)
+    xp, xu = toxicity_pu._design(positive, dict(zip("abcd", range(4)))), toxicity_pu._design(unlabelled, dict(zip("abcd", range(4))))
+    w = np.array([model.weights[model.index[c]] if c in model.index else 0.0 for c in "abcd"] + [model.bias])
+
+    def risk(w):
+        a, b = toxicity_pu.nn_pu_risk(xp @ w[:-1] + w[-1], xu @ w[:-1] + w[-1], 0.2)
+        return a + max(0.0, b)
+
+    best = risk(w)
+    assert all(risk(w + d) > best - 2e-3 for d in rng.standard_normal((200, 5)) * 0.05)
+
+
 def test_nn_pu_risk_is_the_corrected_one():
     zp, zu = np.array([2.0, -1.0]), np.array([0.5, -0.5, 1.5])
     loss = lambda z, y: np.log1p(np.exp(-y * z)).mean()
