@@ -1,22 +1,33 @@
 """Work stealing in bulk-synchronous rounds over queue tables.
 
-A round: count the queues (p rows go to the driver), decide who asks whom and where
-queues are cut, move rows to their new worker, explore the head of every queue,
-append what was found. Only pending rows move; their number, not the tree's, sets a
+A round: count the queues by worker, age and hash bucket (these counts go to the
+driver), decide who asks whom and where queues are cut, give every bucket its new
+worker, explore the head of every queue, append what was found. A queue is in order
+of age, then of the hash bucket of its items, then of their ids; cuts are prefix sums
+over the buckets, and only a bucket in which a cut lies is sorted, so that no task
+ever sorts a queue. Only pending rows move; their number, not the tree's, sets a
 round's cost. All draws are pure functions of seed, round and rank.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from grovewalk.operators.walk import cut
+from grovewalk.functions.draws import draw
+from grovewalk.operators.children import Folder, children_of
+from grovewalk.operators.scratch import Scratch
 from grovewalk.protocol.sim import request_list
 
+SPLITS = ("random", "random_members", "half", "all_but_one", "one")
+PEERS = ("random", "pooled", "near_first", "gateway", "remote_first", "local_first", "ring")
+#: Items of a hash bucket, about; so many are sorted where a cut lies in one.
+BUCKET = 32_768
+
 
 def _draw(*parts) -> int:
     return int(hashlib.md5("/".join(map(str, parts)).encode()).hexdigest()[:8], 16)
@@ -24,77 +35,169 @@ def _draw(*parts) -> int:
 
 @dataclass
 class Rounds:
-    """visits: node_id, worker, round; moves: round, src, dst, items, bytes; rounds: their number."""
+    """visits: node_id, worker, round (and what a visitor adds); moves: round, src, dst, items, bytes; rounds: their number."""
 
     visits: DataFrame
     moves: DataFrame
     rounds: int
 
 
-def plan_moves(sizes: dict[int, int], p: int, split: str, peer: str, rnd: int, seed: int, refusals: dict[int, int], per_node: int = 2) -> list[tuple[int, int, int, int]]:
-    """(victim, first position, last position, thief) from the queue sizes at the start of a round.
+def choose_victims(sizes: dict[int, int], p: int, peer: str, rnd: int, seed: int, refusals: dict[int, int], per_node: int = 2) -> list[tuple[int, int]]:
+    """(thief, victim) of the idle workers, in rank order; a thief whose victim has nothing to give is refused.
 
-    Several thieves of a victim are served in rank order, each from what remains.
     refusals counts each thief's unanswered requests in a row, which turns its
     list of peers.
     """
-    left, moves = dict(sizes), []
+    out = []
     for thief in range(p):
         if sizes.get(thief, 0) or p < 2:
             continue
-        if peer == "random" or peer == "pooled":
+        if peer in ("random", "pooled"):
             victim = _draw(seed, rnd, thief, "peer") % (p - 1)
             victim += victim >= thief
         else:
-            mine = request_list(thief, p, per_node, "local_first" if peer == "near_first" else peer)
+            mine = request_list(thief, p, per_node, "local_first" if peer in ("near_first", "ring") else peer, "ring" if peer == "ring" else "ordered")
             victim = mine[refusals.get(thief, 0) % len(mine)]
+        out.append((thief, victim))
+    return out
+
+
+def plan_moves(sizes: dict[int, int], p: int, split: str, peer: str, rnd: int, seed: int, refusals: dict[int, int], per_node: int = 2) -> list[tuple[int, int, int, int]]:
+    """(victim, first position, last position, thief) from the queue sizes at the start of a round.
+
+    Several thieves of a victim are served in rank order, each from what remains.
+    With random_members the positions say nothing: every item is given by a coin.
+    """
+    if split not in SPLITS or peer not in PEERS:
+        raise ValueError(f"split {split!r} of {SPLITS}, peer {peer!r} of {PEERS}")
+    left, moves = dict(sizes), []
+    for thief, victim in choose_victims(sizes, p, peer, rnd, seed, refusals, per_node):
         have = left.get(victim, 0)
         if have < 2:
             refusals[thief] = refusals.get(thief, 0) + 1
             continue
         refusals[thief] = 0
-        give = {"half": have // 2, "all_but_one": have - 1, "one": 1}.get(split) or 1 + _draw(seed, rnd, victim, thief, "cut") % (have - 1)
+        if split in ("half", "random_members"):
+            give = have // 2
+        else:
+            give = {"all_but_one": have - 1, "one": 1}.get(split) or 1 + _draw(seed, rnd, victim, thief, "cut") % (have - 1)
         moves.append((victim, have - give + 1, have, thief))
         left[victim] = have - give
     return moves
 
 
-def steal_rounds(nodes: DataFrame, p: int = 20, split: str = "random", peer: str = "random", quantum: int | None = None, seed: int = 1, per_node: int = 2, max_rounds: int = 500) -> Rounds:
+def pieces(buckets: dict[int, list[tuple[int, int, int]]], moves: list[tuple[int, int, int, int]], many: int) -> list[tuple]:
+    """(worker, qpos, bucket, first place in the bucket, last place, new worker, whether it is explored, whether the bucket has several pieces).
+
+    buckets: per worker, (qpos, bucket, items) in order. The first `many` items of
+    every new queue are explored.
+    """
+    out = []
+    for worker, mine in buckets.items():
+        total = sum(n for *_, n in mine)
+        given = sorted((a, b, thief) for victim, a, b, thief in moves if victim == worker)
+        stays = given[0][0] - 1 if given else total
+        ends = []  # (last position, new worker, explored)
+        for a, b, owner in [(1, stays, worker), *given]:
+            head = min(b, a + many - 1)
+            ends += [(head, owner, True)] if head >= a else []
+            ends += [(b, owner, False)] if b > head else []
+        at, k = 0, 0
+        for qpos, bucket, n in mine:
+            first, parts = 1, []
+            while first <= n:
+                while ends[k][0] < at + first:
+                    k += 1
+                last = min(n, ends[k][0] - at)
+                parts.append((worker, qpos, bucket, first, last, ends[k][1], ends[k][2]))
+                first = last + 1
+            out += [(*x, len(parts) > 1) for x in parts]
+            at += n
+    return out
+
+
+def steal_rounds(nodes: DataFrame | Folder, p: int = 20, split: str = "random", peer: str = "random", quantum: int | None = None, seed: int = 1, per_node: int = 2, visitor: Callable[[DataFrame], DataFrame] | None = None) -> Rounds:
     """Visit every node that the root reaches exactly once, by p workers that start with the root at worker 0.
 
-    quantum: items that a worker explores in a round; by default what each would
-    have if all pending items were dealt evenly, 256 at least. peer: random,
-    near_first, gateway, remote_first or pooled (p machines).
+    nodes: a table, or a Folder, whose directories are listed by the worker that
+    visits them. quantum: items that a worker explores in a round; by default what
+    each would have if all pending items were dealt evenly, 256 at least; for
+    pooled workers of T threads, a multiple of T is T items a thread's sweep. peer
+    and split: one of PEERS and SPLITS. Every round explores an item at least, so
+    the rounds end.
+
+    visitor takes the rows visited in a round (node_id, size, worker, round, and of
+    a Folder name, kind, mtime and folder), dealt by worker, and returns them with
+    columns of its own; it is run once for every node.
     """
-    spark = nodes.sparkSession
-    edges = cut(nodes.where("kind <> 'link'").select(F.col("parent_id").alias("up"), "node_id", "size"))
-    queue = cut(edges.where("up is null").select(F.lit(0).alias("worker"), F.lit(0).cast("long").alias("qpos"), "node_id", "size"))
-    visits, moves, refusals, rnd = [], [], {}, 0
-    in_order = Window.partitionBy("worker").orderBy("qpos", "node_id")
-    while sizes := {r["worker"]: r["n"] for r in queue.groupBy("worker").agg(F.count(F.lit(1)).alias("n")).collect()}:
+    if split not in SPLITS or peer not in PEERS:
+        raise ValueError(f"split {split!r} of {SPLITS}, peer {peer!r} of {PEERS}")
+    spark, real = nodes.sparkSession, isinstance(nodes, Folder)
+    scratch = Scratch(spark)
+    below = children_of(nodes if real else nodes.where("kind <> 'link'"), scratch, ["size"])
+    columns = ["id", *below.names]
+    tables = written = [scratch.keep(below.first(None).select(F.lit(0).alias("worker"), F.lit(0).alias("qpos"), *columns))]
+    visits, moved, refusals, rnd, held, at = [], [], {}, 0, 0, None
+    while True:
+        queue = tables[0]
+        for t in tables[1:]:
+            queue = queue.unionByName(t)
+        spread = 1 << max(0, -(-held // (p * BUCKET)) - 1).bit_length()
+        queue = queue.withColumn("bucket", F.pmod(F.xxhash64("id"), F.lit(spread)).cast("int"))
+        counted = queue.groupBy("worker", "qpos", "bucket").agg(F.count(F.lit(1)).alias("n"), F.lit(0).cast("long").alias("bytes"))
+        if at is not None:  # what moved in the round before, in the same job
+            counted = counted.unionByName(at.where("src <> worker").groupBy("src", "worker").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes")).select("worker", (-1 - F.col("src")).alias("qpos"), F.lit(-1).alias("bucket"), "n", "bytes"))
+        buckets: dict[int, list[tuple[int, int, int]]] = {}
+        for r in sorted(counted.collect(), key=lambda r: r[:3]):
+            if r["bucket"] < 0:
+                moved.append((-1 - r["qpos"], r["worker"], r["n"], r["bytes"], rnd))
+            else:
+                buckets.setdefault(r["worker"], []).append((r["qpos"], r["bucket"], r["n"]))
+        if not buckets:
+            break
         rnd += 1
-        if rnd > max_rounds:
-            raise RuntimeError(f"not done after {max_rounds} rounds")
+        sizes = {w: sum(n for *_, n in b) for w, b in buckets.items()}
+        held = sum(sizes.values())
         plan = plan_moves(sizes, p, split, peer, rnd, seed, refusals, per_node)
-        many = quantum or max(256, -(-sum(sizes.values()) // p))
-        if plan:
-            cuts = F.broadcast(spark.createDataFrame(plan, "victim int, lo long, hi long, thief int"))  # a row a worker at most
-            at = queue.withColumn("pos", F.row_number().over(in_order))
-            at = at.join(cuts, (F.col("worker") == F.col("victim")) & F.col("pos").between(F.col("lo"), F.col("hi")), "left")
-            at = at.select(F.col("worker").alias("src"), F.coalesce("thief", "worker").alias("worker"), "qpos", "node_id", "size")
-        else:
-            at = queue.select(F.col("worker").alias("src"), "worker", "qpos", "node_id", "size")
-        at = cut(at.withColumn("turn", F.row_number().over(in_order)))
-        if plan:
-            moves.append(at.where("src <> worker").groupBy("src", F.col("worker").alias("dst")).agg(F.count(F.lit(1)).alias("items"), F.sum("size").alias("bytes")).withColumn("round", F.lit(rnd)))
-        done = at.where(F.col("turn") <= many).select("node_id", "worker", F.lit(rnd).alias("round"))
-        visits.append(done)
-        found = edges.join(done.select(F.col("node_id").alias("f"), "worker"), F.col("up") == F.col("f")).select("worker", F.lit(rnd).cast("long").alias("qpos"), "node_id", "size")
-        queue = cut(at.where(F.col("turn") > many).select("worker", "qpos", "node_id", "size").unionByName(found))
-    empty = spark.createDataFrame([], "src int, dst int, items long, bytes long, round int")
-    out, moved = visits[0] if visits else queue.select("node_id", "worker", F.lit(0).alias("round")), empty
+        many = quantum or max(256, -(-held // p))
+        queue = queue.withColumn("src", F.col("worker"))
+        if split == "random_members" and plan:
+            queue, buckets = _by_coins(queue, plan, seed, rnd), {}
+            for r in sorted(queue.groupBy("worker", "qpos", "bucket").count().collect()):
+                buckets.setdefault(r["worker"], []).append((r["qpos"], r["bucket"], r["count"]))
+            plan = []
+        table = spark.createDataFrame(pieces(buckets, plan, many), "w int, q int, b int, lo long, hi long, owner int, explored boolean, parted boolean")
+        same = (F.col("worker") == F.col("w")) & (F.col("qpos") == F.col("q")) & (F.col("bucket") == F.col("b"))
+        # bounded: a row a bucket and cut, of BUCKET items each about
+        whole = queue.join(F.broadcast(table.where("not parted")), same)
+        place = F.row_number().over(Window.partitionBy("worker", "qpos", "bucket").orderBy("id"))
+        parted = queue.join(F.broadcast(table.where("parted").select("w", "q", "b").distinct()), same).drop("w", "q", "b").withColumn("place", place)
+        parted = parted.join(F.broadcast(table.where("parted")), same & F.col("place").between(F.col("lo"), F.col("hi"))).drop("place")
+        dealt = whole.unionByName(parted).select("src", F.col("owner").alias("worker"), "qpos", *columns, "explored")
+        done, rest = scratch.keep_parts(dealt, "explored")
+        at = done.select("src", "worker", "size").unionByName(rest.select("src", "worker", "size"))
+        now = done.select(F.col("id").alias("node_id"), *below.names, "worker", F.lit(rnd).alias("round"))
+        visits.append(scratch.keep(visitor(now.repartition(p, "worker"))) if visitor else now.select("node_id", "worker", "round"))
+        found = below.below(done, ["worker"])
+        found = found.where("kind <> 'link'") if real else found
+        found = scratch.keep(found.select("worker", F.lit(rnd).alias("qpos"), *columns))
+        scratch.drop(*written)
+        written, tables = [rest, found], [rest.drop("src"), found]
+    scratch.drop(*written)
+    below.close()
+    out = visits[0] if visits else spark.createDataFrame([], "node_id long, worker int, round int")
     for v in visits[1:]:
         out = out.unionByName(v)
-    for m in moves:
-        moved = moved.unionByName(m)
-    return Rounds(out, moved, rnd)
+    return Rounds(out, spark.createDataFrame(moved, "src int, dst int, items long, bytes long, round int"), rnd)
+
+
+def _by_coins(queue: DataFrame, plan: list[tuple[int, int, int, int]], seed: int, rnd: int) -> DataFrame:
+    """Every item of a victim tosses a coin for each of its thieves in turn, and goes to the first that wins."""
+    thieves: dict[int, list[int]] = {}
+    for victim, _, _, thief in plan:
+        thieves.setdefault(victim, []).append(thief)
+    table = queue.sparkSession.createDataFrame(list(thieves.items()), "victim int, thieves array<int>")
+    lost = F.lit(32) - F.length(F.bin(draw(str(seed), str(rnd), "member", F.col("id"))))  # leading zeros of 32 bits: coins lost in a row
+    mine = F.try_element_at("thieves", lost + 1)
+    given = queue.join(F.broadcast(table), F.col("worker") == F.col("victim"), "left")
+    return given.withColumn("worker", F.coalesce(mine, F.col("worker"))).drop("victim", "thieves")

@@ -54,8 +54,7 @@ def simulate_grid(spark, tree: Tree, configs: list[dict], what: str = "summary")
         elif what == "matrix":
             rows = [{"src": i, "dst": j, "messages": int(r.matrix[i, j, 0]), "bytes": int(r.matrix[i, j, 1])} for i in range(r.p) for j in range(r.p)]
         elif what == "shares":
-            total = max(1, sum(w.visits for w in r.workers))
-            rows = [{"worker": w.rank, "visits": w.visits, "bytes": w.bytes, "share": 100 * w.visits / total} for w in r.workers]
+            rows = [{"worker": w.rank, "visits": w.visits, "bytes": w.bytes, "share": share} for w, share in zip(r.explorers(), r.shares())]
         else:
             rows = [dict(zip(names, x)) for x in getattr(r, what)]
         out = pd.DataFrame(rows, columns=names)

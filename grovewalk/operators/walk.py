@@ -2,67 +2,68 @@
 
 from __future__ import annotations
 
-import tempfile
+from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from grovewalk.operators.children import Folder, children_of
+from grovewalk.operators.scratch import Scratch, checkpoint_dir, cut
 
-def checkpoint_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; where none is set, spark.checkpoint.dir, and a temporary one only in one process."""
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        shared = spark.conf.get("spark.checkpoint.dir", None)
-        if not shared and sc.master != "local" and not sc.master.startswith("local["):
-            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="grovewalk-checkpoint-"))
-    return sc.getCheckpointDir()
+__all__ = ["checkpoint_dir", "cut", "preorder_rank", "walk", "walk_doubling", "walk_sql", "with_links"]
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write df into the checkpoint folder, which executors share, and read on from there."""
-    checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
-def walk(nodes: DataFrame, roots: DataFrame | None = None, prune: Column | None = None, max_depth: int | None = None, links: str = "ignore", carry: tuple[str, ...] = ("kind", "size"), paths: bool = False) -> DataFrame:
+def walk(nodes: DataFrame | Folder, roots: DataFrame | None = None, prune: Column | None = None, max_depth: int | None = None, links: str = "ignore", carry: tuple[str, ...] = ("kind", "size"), paths: bool = False, visitor: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """node_id, depth, the columns of carry, and path (names from the root) if asked for, of each node reached.
 
-    Level by level: the frontier joins the nodes on their parent. prune is a
-    condition on a node; where it holds the node is visited but not descended
-    from, and the test runs before the join. Rows of kind `link` are ignored, or,
-    with links `follow_hard`, visited like files. roots (node_id) start several
-    walks at once; default: the nodes without a parent. Cycles cannot be entered:
-    they have no root, and links are no edges.
+    Level by level: the frontier joins the nodes on their parent, or, of a Folder,
+    its directories are listed. prune is a condition on a node; where it holds the
+    node is visited but not descended from, and the test runs before the join.
+    Rows of kind `link` are ignored, or, with links `follow_hard`, visited like
+    files. roots (node_id; of a Folder: folder) start several walks at once;
+    default: the nodes without a parent. Cycles cannot be entered: they have no
+    root, and links are no edges.
+
+    visitor takes the rows of a level as they are visited, with these columns, and
+    returns them with columns of its own; it is run once for every node.
     """
     if links not in ("ignore", "follow_hard"):
         raise ValueError(f"links: {links!r}")
+    real, spark = isinstance(nodes, Folder), nodes.sparkSession
     names = list(dict.fromkeys([*carry, "name"] if paths else carry))
-    nodes = nodes.where(F.col("kind") != "link") if links == "ignore" else nodes
-    stop = (F.lit(False) if prune is None else F.coalesce(prune, F.lit(False))).alias("stop")
-    # orphans and loops need no care: a row is only reached through its parent
-    # one narrow copy of the edges: every level reads it, none derives the tree anew
-    edges = cut(nodes.select(F.col("parent_id").alias("up"), F.col("node_id").alias("id"), *names, stop))
-    first = edges.where(F.col("up").isNull()) if roots is None else edges.join(roots.select(F.col("node_id").alias("r")).distinct(), F.col("id") == F.col("r"), "left_semi")
-    path = F.array(F.col("name")).alias("path")
-    frontier = cut(first.select("id", F.lit(0).alias("depth"), *names, "stop", *([path] if paths else [])))
-    levels, depth = [], 0
-    while not frontier.isEmpty():
-        levels.append(frontier)
+    scratch = Scratch(spark)
+    wanted = F.col("kind") != "link" if links == "ignore" else F.lit(True)
+    below = children_of(nodes if real else nodes.where(wanted), scratch, names, prune)
+    kept = ["depth", *(["path"] if paths else [])]
+    columns = ["id", *below.names, "stop", "depth", *(["path"] if paths else [])]
+
+    def level(rows: DataFrame, depth: int) -> DataFrame:
+        rows = rows.where(wanted) if real else rows
+        rows = rows.withColumn("depth", F.lit(depth))
+        if paths:
+            rows = rows.withColumn("path", F.concat("path", F.array("name")) if depth else F.array("name"))
+        return scratch.keep(rows.select(columns))
+
+    def visited(rows: DataFrame) -> DataFrame:
+        rows = rows.select(F.col("id").alias("node_id"), "depth", *carry, *(["path"] if paths else []))
+        return scratch.keep(visitor(rows)) if visitor else rows
+
+    frontier, levels, depth = level(below.first(roots), 0), [], 0
+    while depth == 0 or not frontier.isEmpty():
+        levels.append(visited(frontier))
         depth += 1
         if max_depth is not None and depth > max_depth:
             break
-        above = frontier.where(~F.col("stop")).select(F.col("id").alias("f_id"), *([F.col("path").alias("f_path")] if paths else []))
-        below = edges.where(F.col("up").isNotNull()).join(above, F.col("up") == F.col("f_id"))
-        frontier = cut(below.select("id", F.lit(depth).alias("depth"), *names, "stop", *([F.concat("f_path", F.array("name")).alias("path")] if paths else [])))
-    out = levels[0] if levels else frontier
-    for level in levels[1:]:
-        out = out.unionByName(level)
-    return out.select(F.col("id").alias("node_id"), "depth", *carry, *(["path"] if paths else []))
+        frontier = level(below.below(frontier.where(~F.col("stop")), kept[1:]), depth)
+    below.close()
+    out = levels[0]
+    for rows in levels[1:]:
+        out = out.unionByName(rows)
+    return out
 
 
 def walk_sql(nodes: DataFrame, max_level: int = 100) -> DataFrame:
-    """The walk as one recursive SQL statement: node_id, depth. For trees of known depth; Spark bounds rows and levels of a recursion."""
+    """The walk as one recursive SQL statement: node_id, depth. For small trees of known depth; beyond max_level, and Spark's limit of rows, it fails: use walk."""
     spark = nodes.sparkSession
     view = f"walk_nodes_{id(nodes)}"
     nodes.where("kind <> 'link'").select("node_id", "parent_id").createOrReplaceTempView(view)
@@ -81,15 +82,16 @@ def walk_doubling(nodes: DataFrame) -> DataFrame:
     trees. Nodes whose chain of parents does not end at a root have no row.
     """
     now = cut(nodes.where("kind <> 'link'").select("node_id", F.col("parent_id").alias("above"), F.when(F.col("parent_id").isNull(), 0).otherwise(1).alias("depth")))
-    rounds = 0
+    before = None
     while True:
+        waiting = now.where("above is not null").count()
+        if not waiting or waiting == before:  # every round ends some chain; what is left are loops and what hangs on them
+            return now.where("above is null").select("node_id", "depth")
+        before = waiting
         hop = now.select(F.col("node_id").alias("k"), F.col("above").alias("next"), F.col("depth").alias("more"))
         pending = now.where("above is not null")
         moved = pending.join(hop, F.col("above") == F.col("k")).select("node_id", F.col("next").alias("above"), (F.col("depth") + F.col("more")).alias("depth"))
         now = cut(now.where("above is null").unionByName(moved))
-        rounds += 1
-        if now.where("above is not null").isEmpty() or rounds > 40:
-            return now.where("above is null").select("node_id", "depth")
 
 
 def preorder_rank(nodes: DataFrame) -> DataFrame:

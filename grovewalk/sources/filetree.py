@@ -8,13 +8,22 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from grovewalk.operators.children import Folder, entries, entry
+from grovewalk.operators.walk import walk
+
 SCHEMA = "path string, parent string, name string, kind string, size bigint, mtime double"
 
 
-class _Top(InputPartition):
-    def __init__(self, path: str, whole: bool):
-        super().__init__(path)
-        self.path, self.whole = path, whole
+#: Directories are opened on the driver, level by level, until there are so many to deal to tasks.
+LEAST_PARTS = 64
+
+
+class _Part(InputPartition):
+    """Rows found while dealing, or a directory to list whole."""
+
+    def __init__(self, rows: list[tuple], top: str | None):
+        super().__init__(top)
+        self.rows, self.top = rows, top
 
 
 class _Reader(DataSourceReader):
@@ -22,33 +31,27 @@ class _Reader(DataSourceReader):
         self.root, self.kinds = os.path.abspath(root), kinds
 
     def partitions(self) -> list[InputPartition]:
-        """The root's own entries, and a partition for each directory below it: the tree is listed once, by the executors."""
-        with os.scandir(self.root) as found:
-            tops = sorted(e.path for e in found if e.is_dir(follow_symlinks=False))
-        return [_Top(self.root, False), *(_Top(t, True) for t in tops)]
-
-    def row(self, path: str, entry=None) -> tuple:
-        s = os.lstat(path)
-        link = os.path.islink(path)
-        kind = "link" if link else "dir" if os.path.isdir(path) else "file"
-        parent = None if path == self.root else os.path.dirname(path)
-        return path, parent, os.path.basename(path), kind, 0 if kind == "dir" else s.st_size, s.st_mtime
-
-    def read(self, partition: _Top):
-        stack = [] if not partition.whole else [partition.path]
-        if not partition.whole:
-            rows = [self.row(self.root)]
-            with os.scandir(self.root) as found:
-                rows += [self.row(e.path) for e in found]
-            yield from (r for r in rows if r[3] in self.kinds)
-        while stack:
-            with os.scandir(stack.pop()) as found:
-                for e in found:
-                    r = self.row(e.path)
-                    if r[3] == "dir":
-                        stack.append(e.path)  # links are listed, not followed
-                    if r[3] in self.kinds:
-                        yield r
+        """Whole subtrees, as many as LEAST_PARTS if the tree has them near its root; for large trees walk a Folder instead."""
+        rows = [e for e in [entry(self.root, None)] if e]
+        tops = [r[1] for r in rows if r[3] == "dir"]
+        while tops and len(tops) < LEAST_PARTS:
+            level = [e for t in tops for e in entries(t)]
+            rows += level
+            tops = [e[1] for e in level if e[3] == "dir"]
+        return [_Part(rows, None), *(_Part([], t) for t in tops)]
+
+    def read(self, partition: _Part):
+        stack = [partition.top] if partition.top else []
+        found = iter(partition.rows)
+        while True:
+            for parent, path, name, kind, size, mtime in found:
+                if kind == "dir" and partition.top:
+                    stack.append(path)  # links are listed, not followed
+                if kind in self.kinds:
+                    yield path, parent, name, kind, size, mtime / 1_000_000
+            if not stack:
+                return
+            found = entries(stack.pop())
 
 
 class FileTree(DataSource):
@@ -66,10 +69,9 @@ class FileTree(DataSource):
 
 
 def disk(spark: SparkSession, root: str) -> DataFrame:
-    """The directory tree below root as nodes (ids by a hash of the path)."""
-    spark.dataSource.register(FileTree)
-    t = spark.read.format("filetree").option("root", root).load()
-    return t.select(F.lit("disk").alias("tree"), F.xxhash64("path").alias("node_id"), F.when(F.col("parent").isNotNull(), F.xxhash64("parent")).alias("parent_id"), "name", "kind", "size", F.timestamp_seconds("mtime").alias("mtime"))
+    """The directory tree below root as nodes (ids by a hash of the path), listed level by level: no task is bound to a top directory."""
+    found = walk(Folder(spark, root), links="follow_hard", carry=("parent_id", "name", "kind", "size", "mtime"))
+    return found.select(F.lit("disk").alias("tree"), "node_id", "parent_id", "name", "kind", "size", "mtime")
 
 
 def file_stat(spark: SparkSession, path: str) -> DataFrame:
