@@ -75,7 +75,7 @@ class FolderChildren:
     """Children by listing: each task lists the directories among the rows that it holds, and streams their entries."""
 
     NAMES = ["parent_id", "name", "kind", "size", "mtime", "folder"]
-    FIELDS = "parent string, path string, name string, kind string, size long, mtime long"
+    FIELDS = "parent string, folder string, name string, kind string, size long, mtime long"
     KINDS = [pa.string(), pa.string(), pa.string(), pa.string(), pa.int64(), pa.int64()]
     ROWS = 4096
 
@@ -83,18 +83,18 @@ class FolderChildren:
         self.root, self.stop, self.names = root, stop, self.NAMES
 
     def _rows(self, listed: DataFrame, keep: list[str]) -> DataFrame:
-        rows = listed.select(F.xxhash64("path").alias("id"), F.when(F.col("parent").isNotNull(), F.xxhash64("parent")).alias("parent_id"), "name", "kind", "size", F.timestamp_micros("mtime").alias("mtime"), F.col("path").alias("folder"), *keep)
+        rows = listed.select(F.xxhash64("folder").alias("id"), F.when(F.col("parent").isNotNull(), F.xxhash64("parent")).alias("parent_id"), "name", "kind", "size", F.timestamp_micros("mtime").alias("mtime"), "folder", *keep)
         return rows.withColumn("node_id", F.col("id")).withColumn("stop", self.stop).select("id", *self.NAMES, "stop", *keep)
 
     def first(self, roots: DataFrame | None) -> DataFrame:
         """The folder itself, or the folders named by the column folder of roots."""
-        spark = self.root.sparkSession
+        spark, kinds = self.root.sparkSession, self.KINDS
         at = spark.createDataFrame([(self.root.root,)], "folder string") if roots is None else roots.select("folder").distinct()
 
         def look(batches):
             for batch in batches:
                 found = [e for e in (entry(p, None) for p in batch.column(0).to_pylist()) if e]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found) if found else [()] * 6, self.KINDS)], names=["parent", "path", "name", "kind", "size", "mtime"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found) if found else [()] * 6, kinds)], names=["parent", "folder", "name", "kind", "size", "mtime"])
 
         return self._rows(at.mapInArrow(look, self.FIELDS), [])
 
@@ -111,7 +111,7 @@ class FolderChildren:
 
                 def table(found: list[tuple], at: list[int]) -> pa.RecordBatch:
                     cols = [pa.array(c, k) for c, k in zip(zip(*found), kinds)]
-                    return pa.RecordBatch.from_arrays([*cols, *(c.take(pa.array(at)) for c in kept)], names=["parent", "path", "name", "kind", "size", "mtime", *keep])
+                    return pa.RecordBatch.from_arrays([*cols, *(c.take(pa.array(at)) for c in kept)], names=["parent", "folder", "name", "kind", "size", "mtime", *keep])
 
                 found, at = [], []
                 for i, folder in enumerate(batch.column(0).to_pylist()):
@@ -124,7 +124,7 @@ class FolderChildren:
                 if found:
                     yield table(found, at)
 
-        own = [T.StructField(n, T.LongType() if n in ("size", "mtime") else T.StringType()) for n in ("parent", "path", "name", "kind", "size", "mtime")]
+        own = [T.StructField(n, T.LongType() if n in ("size", "mtime") else T.StringType()) for n in ("parent", "folder", "name", "kind", "size", "mtime")]
         schema = T.StructType([*own, *(visited.schema[c] for c in keep)])
         return self._rows(dirs.mapInArrow(look, schema), keep)
 

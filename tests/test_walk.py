@@ -1,10 +1,15 @@
 """Walks, cuts and rounds against brute force on small trees with odd rows."""
 
+import hashlib
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
 from grovewalk.operators import baselines, callbacks, measures, ring, rounds, runs, split, stats, topology
+from grovewalk.operators.children import Folder
 from grovewalk.operators.walk import preorder_rank, walk, walk_doubling, walk_sql
+from grovewalk.protocol.sim import simulate
 
 HAND = [(0, None, "root", "dir", 0), (1, 0, "a", "dir", 0), (2, 0, "b", "dir", 0), (3, 0, "ç", "dir", 0), (11, 1, "1", "file", 5), (12, 1, None, "file", 6), (21, 2, "3", "file", 7)]
 ODD = [*HAND, (90, 77, "orphan", "file", 1), (91, 92, "loop", "dir", 0), (92, 91, "loop", "dir", 0), (31, 3, "to b", "link", 0), (32, 31, "below a link", "file", 1)]
@@ -137,3 +142,124 @@ def test_measures(spark):
 def test_subtree_totals(spark):
     t = {r["node_id"]: (r["n_nodes"], r["bytes"]) for r in stats.subtree_totals(stats.id_paths(nodes(spark, HAND))).collect()}
     assert t[0] == (7, 18) and t[1] == (3, 11) and t[3] == (1, 0)
+
+
+def folders(at, deep=0):
+    """One top directory that holds everything: 40 directories of a few files, one empty, a chain, a link."""
+    top = at / "top"
+    want = {str(at): "dir", str(top): "dir"}
+    for k in range(40):
+        d = top / f"d{k}"
+        d.mkdir(parents=True)
+        want[str(d)] = "dir"
+        for j in range(k % 7):
+            (d / f"f{j} ü").write_text("x" * (k + j))
+            want[str(d / f"f{j} ü")] = "file"
+    chain = top
+    for k in range(deep):
+        chain = chain / f"c{k}"
+        chain.mkdir()
+        want[str(chain)] = "dir"
+    (top / "to_d3").symlink_to(top / "d3")
+    return want
+
+
+def test_a_folder_is_walked_where_it_is_visited(spark, tmp_path):
+    want = folders(tmp_path, deep=6)
+    rows = walk(Folder(spark, str(tmp_path)), carry=("folder", "kind", "size"), paths=True).collect()
+    assert {r["folder"]: r["kind"] for r in rows} == want and len(rows) == len(want)
+    assert all(r["depth"] == len(r["path"]) - 1 and r["path"][1:] == r["folder"].removeprefix(str(tmp_path)).split("/")[1:] for r in rows)
+    linked = walk(Folder(spark, str(tmp_path)), carry=("kind",), links="follow_hard")
+    assert linked.where("kind = 'link'").count() == 1 and linked.count() == len(want) + 1  # an entry, not followed
+    few = walk(Folder(spark, str(tmp_path)), prune=F.col("name") == "top", carry=("name",))
+    assert sorted(r["name"] for r in few.collect()) == sorted([tmp_path.name, "top"])
+    two = walk(Folder(spark, str(tmp_path)), roots=spark.createDataFrame([(str(tmp_path / "top" / k),) for k in ("d5", "d6")], "folder string"))
+    assert two.count() == 2 + 5 + 6
+    assert walk(Folder(spark, str(tmp_path / "nothing"))).count() == 0
+
+
+def test_a_single_top_directory_is_shared_by_all_workers(spark, tmp_path):
+    want = folders(tmp_path, deep=4)
+
+    def visit(rows):
+        import hashlib
+
+        def read(batches):
+            import pyarrow as pa
+
+            for b in batches:
+                paths, kinds = b.column("folder").to_pylist(), b.column("kind").to_pylist()
+                yield pa.RecordBatch.from_arrays([*(b.column(c) for c in ("node_id", "worker", "round", "folder")), pa.array([hashlib.md5(open(p, "rb").read()).hexdigest() if k == "file" else None for p, k in zip(paths, kinds)], pa.string())], names=["node_id", "worker", "round", "folder", "md5"])
+
+        return rows.mapInArrow(read, "node_id long, worker int, round int, folder string, md5 string")
+
+    r = rounds.steal_rounds(Folder(spark, str(tmp_path)), p=4, quantum=8, visitor=visit)
+    got = r.visits.collect()
+    assert sorted(x["folder"] for x in got) == sorted(want)
+    assert {x["folder"]: x["md5"] for x in got if x["md5"]} == {p: hashlib.md5(open(p, "rb").read()).hexdigest() for p, k in want.items() if k == "file"}
+    shares = [sum(x["worker"] == w for x in got) for w in range(4)]
+    assert min(shares) > len(want) / 10, shares
+
+
+def test_visitors_see_every_node_once(spark):
+    n = nodes(spark, HAND)
+    seen = walk(n, visitor=lambda rows: rows.withColumn("twice", F.col("node_id") * 2))
+    assert sorted((r["node_id"], r["twice"]) for r in seen.collect()) == sorted((r[0], 2 * r[0]) for r in HAND)
+    calls = []
+    simulate(runs.pack_tree(n), {"algorithm": "rps", "p": 3}, visitor=lambda node, worker: calls.append(node))
+    assert sorted(calls) == sorted(r[0] for r in HAND)
+
+
+@pytest.mark.parametrize("split", ["random", "half", "all_but_one", "one", "random_members"])
+@pytest.mark.parametrize("bucket", [1, 5, 32_768])
+def test_cuts_by_sums_are_cuts_of_queues(monkeypatch, split, bucket):
+    """pieces() against queues of single items, for any size of bucket."""
+    rng = random.Random(bucket)
+    for trial in range(40):
+        p, many = rng.randrange(2, 7), rng.randrange(1, 9)
+        queues = {w: [(q, b, i) for i, (q, b) in enumerate(sorted((rng.randrange(3), rng.randrange(4)) for _ in range(rng.choice([0, 1, 2, 9, 30]))))] for w in range(p)}
+        sizes = {w: len(q) for w, q in queues.items() if q}
+        moves = rounds.plan_moves(sizes, p, split, "random", trial, 1, {})
+        new = {w: list(q) for w, q in queues.items()}
+        for victim, a, b, thief in moves:
+            new[thief] = queues[victim][a - 1 : b]
+            new[victim] = new[victim][: a - 1]
+        want = {(w, x): (owner, k < many) for owner, q in new.items() for k, x in enumerate(q) for w in [next(m[0] for m in moves if m[3] == owner) if any(m[3] == owner for m in moves) else owner]}
+        counted = {w: [(*k, sum(x[:2] == k for x in q)) for k in sorted({x[:2] for x in q})] for w, q in queues.items() if q}
+        got = {}
+        for w, qpos, b, lo, hi, owner, explored, parted in rounds.pieces(counted, moves, many):
+            mine = [x for x in queues[w] if x[:2] == (qpos, b)]
+            assert parted == ((lo, hi) != (1, len(mine)))
+            got |= {(w, x): (owner, explored) for x in mine[lo - 1 : hi]}
+        assert got == want
+
+
+@pytest.mark.parametrize("options", [{"split": "random_members"}, {"split": "random_members", "quantum": 2}, {"bucket": 2, "quantum": 3}, {"bucket": 2, "split": "half", "peer": "ring"}])
+def test_rounds_with_coins_and_small_buckets(spark, monkeypatch, options):
+    options = dict(options)
+    monkeypatch.setattr(rounds, "BUCKET", options.pop("bucket", 32_768))
+    n = nodes(spark, [(i, None if i == 0 else (i - 1) // 6, str(i), "dir", i) for i in range(200)])
+    r = rounds.steal_rounds(n, p=3, **options)
+    got = r.visits.collect()
+    assert sorted(x["node_id"] for x in got) == list(range(200)) and len({x["worker"] for x in got}) == 3
+    assert sum(x["items"] for x in r.moves.collect()) >= 1
+
+
+def test_unknown_options_are_errors(spark):
+    n = nodes(spark, HAND)
+    for bad in ({"split": "no_such"}, {"peer": "no_such"}):
+        with pytest.raises(ValueError):
+            rounds.steal_rounds(n, p=2, **bad)
+        with pytest.raises(ValueError):
+            rounds.plan_moves({0: 5}, 2, bad.get("split", "half"), bad.get("peer", "random"), 1, 1, {})
+    t = runs.pack_tree(n)
+    for bad in ({"split": "x"}, {"peer": "x"}, {"leader": "x"}, {"termination": "x"}, {"comm": "x"}, {"discipline": "x"}, {"algorithm": "x"}, {"sped": 1}):
+        with pytest.raises(ValueError):
+            simulate(t, {"p": 2} | bad)
+    with pytest.raises(ValueError):
+        runs.request_list(0, 4, 2, "x")
+
+
+def test_doubling_ends_at_loops(spark):
+    n = nodes(spark, [*HAND, (50, 51, "x", "dir", 0), (51, 50, "y", "dir", 0), (52, 51, "z", "dir", 0)])
+    assert sorted(map(tuple, walk_doubling(n).collect())) == WANT
