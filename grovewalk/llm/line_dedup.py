@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from grovewalk.llm.common import named_rows, row_key, rows_of
+from grovewalk.llm.common import cut, named_rows, row_key, rows_of
 
 #: Lines of the rolling hash.
 ROLL = 3
@@ -112,19 +112,25 @@ def marks(docs: DataFrame, passages: bool = False) -> DataFrame:
 
 
 def repeated(at: DataFrame) -> DataFrame:
-    """The marks whose hash occurs more than once, with first: the place that keeps it, of the smallest doc_id (null last)."""
+    """rk, start, stop, passage, h1, h2 of the marks whose hash occurs more than once, and gone: whether another place keeps it.
+
+    That place has the smallest doc_id (null last); a passage does not repeat itself by overlapping.
+    """
     place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rk", "start")
     rep = at.groupBy("h1", "h2", "passage").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where("n > 1")
     rep = rep.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), F.col("passage").alias("g3"), "first")
-    return at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")) & (F.col("passage") == F.col("g3"))).drop("g1", "g2", "g3")
+    again = at.join(rep, (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")) & (F.col("passage") == F.col("g3")))
+    home = F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id"))
+    ends = F.col("first.start") + F.when(F.col("passage"), F.col("stop") - F.col("start")).otherwise(1)
+    return again.select("rk", "start", "stop", "passage", "h1", "h2", (~(home & (F.col("start") < ends))).alias("gone"))
 
 
 def unlike(rows: DataFrame, text: str, again: DataFrame) -> DataFrame:
     """g1, g2: hashes that chunks with different bytes share. Only repeated chunks are fetched; all copies of one are compared.
 
-    rows: documents with key and a text column; again: places rk, start, stop, h1, h2.
+    rows: documents with key and a text column; again: places rk, start, stop, passage, h1, h2.
     """
-    wanted = again.groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "h1", "h2")).alias("spans"))
+    wanted = again.where("not passage").groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "h1", "h2")).alias("spans"))
     held = rows.join(wanted, F.col("key") == F.col("rk"))  # the same shuffle of rows as that of the removal
 
     def run(batches):
@@ -165,12 +171,10 @@ def _joined(batches):
 
 def removals(docs: DataFrame, rows: DataFrame, text: str, passages: bool = False) -> DataFrame:
     """rk, spans: the lines [start, stop) that each document loses, in order. Equal rows have one entry."""
-    again = repeated(marks(docs, passages))
-    bad = unlike(rows, text, again.where("not passage"))
+    again = cut(repeated(marks(docs, passages)))  # small beside the texts; what follows uses it twice
+    bad = unlike(rows, text, again)
     again = again.join(bad, ~F.col("passage") & (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")), "left_anti")
-    home = F.col("first.rk").eqNullSafe(F.col("rk")) & F.col("first.doc_id").eqNullSafe(F.col("doc_id"))
-    ends = F.col("first.start") + F.when(F.col("passage"), F.col("stop") - F.col("start")).otherwise(1)  # a passage does not repeat itself by overlapping
-    found = again.where(~(home & (F.col("start") < ends))).groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "passage")).alias("spans"))
+    found = again.where("gone").groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "passage")).alias("spans"))
     return found.mapInArrow(_joined, "rk binary, spans array<struct<start:int,stop:int>>")
 
 

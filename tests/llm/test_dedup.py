@@ -225,7 +225,7 @@ def test_op2_takes_passages_of_short_lines(spark, odd, none):
 
 def test_chunks_that_share_a_hash_are_compared_by_their_bytes(spark):
     rows = spark.createDataFrame([(b"1", "a\nb\nc\nd"), (b"2", "a\nb\nx\ny")], "key binary, c0 string")
-    again = spark.createDataFrame([(b"1", 0, 2, 5, 5), (b"2", 0, 2, 5, 5), (b"1", 2, 4, 6, 6), (b"2", 2, 4, 6, 6)], "rk binary, start int, stop int, h1 long, h2 long")
+    again = spark.createDataFrame([(b"1", 0, 2, False, 5, 5), (b"2", 0, 2, False, 5, 5), (b"1", 2, 4, False, 6, 6), (b"2", 2, 4, False, 6, 6), (b"1", 0, 4, True, 7, 7), (b"2", 0, 4, True, 7, 7)], "rk binary, start int, stop int, passage boolean, h1 long, h2 long")
     assert [tuple(r) for r in line_dedup.unlike(rows, "c0", again).collect()] == [(6, 6)]
 
 
