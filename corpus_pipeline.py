@@ -16,9 +16,10 @@ from grovewalk.llm.common import ensure_checkpoint_dir
 from grovewalk.llm.queries import tokenizer_path
 
 
-def recounted(docs: DataFrame) -> DataFrame:
-    """docs with n_chars, if they have it, as the length of the text."""
-    return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else docs
+def recounted(docs: DataFrame, like: DataFrame) -> DataFrame:
+    """docs with the columns of like, n_chars among them as the length of the text."""
+    n_chars = [F.length("text").cast(f.dataType).alias("n_chars") for f in like.schema.fields if f.name == "n_chars"]
+    return docs.select([n_chars[0] if c == "n_chars" else F.col(f"`{c}`") for c in like.columns])
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,7 +29,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Remove chunks of lines, and passages of over 50 words, that an earlier document has; all documents stay."""
-    return recounted(line_dedup.without_repeats(docs, passages=True, counts=False))
+    # without n_chars, so that comparison and removal take the same columns and share one shuffle of the texts
+    return recounted(line_dedup.without_repeats(docs.drop("n_chars"), passages=True, counts=False), docs)
 
 
 def dedup_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -38,7 +40,7 @@ def dedup_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeat, cut and drop documents so that the sources reach their target weights."""
-    return recounted(source_mix.mixed_documents(docs))
+    return recounted(source_mix.mixed_documents(docs), docs)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
