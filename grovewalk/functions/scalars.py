@@ -28,6 +28,16 @@ def age_bucket(mtime: Column, now: Column) -> Column:
     return F.when(days <= 7, "week").when(days <= 31, "month").when(days <= 366, "year").otherwise("older")
 
 
+def months_of_age(t: Column, now: Column) -> Column:
+    """Whole months from the month of a time to a time."""
+    return F.floor(F.months_between(now, F.date_trunc("month", t))).cast("int")
+
+
+def due(t: Column, days: int) -> Column:
+    """The time so many days later."""
+    return t + F.make_dt_interval(F.lit(days))
+
+
 def gini(x: Column) -> Column:
     """The Gini coefficient of a group's values, as a grouped pandas UDF."""
     import numpy as np

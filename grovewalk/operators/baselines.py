@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from grovewalk.functions.draws import draw
+
 
 def fan_outs(nodes: DataFrame) -> DataFrame:
     """node_id, parent_id, children of every node."""
@@ -40,8 +42,6 @@ def central_peak_list(nodes: DataFrame, walked: DataFrame) -> DataFrame:
 def static_partition(walked_ids: DataFrame, p: int = 20, level: int = 1) -> DataFrame:
     """worker, n, share: whole subtrees below the root, dealt by a hash of their id. A control: no balancing."""
     top = F.when(F.size("id_path") > level, F.element_at("id_path", level + 1)).otherwise(F.element_at("id_path", 1))
-    from grovewalk.functions.draws import draw
-
     dealt = walked_ids.select((draw("static", top) % p).cast("int").alias("worker"))
     total = Window.partitionBy()
     return dealt.groupBy("worker").agg(F.count(F.lit(1)).alias("n")).select("worker", "n", F.round(100 * F.col("n") / F.sum("n").over(total), 6).alias("share"))
@@ -69,3 +69,21 @@ def copy_pool(nodes: DataFrame, p: int = 16, seg_bytes: int | None = None, bandw
     cost = F.lit(latency) + F.col("bytes") / F.lit(bandwidth)
     t = tasks.agg(F.count(F.lit(1)).alias("tasks"), F.sum(cost).alias("total"), F.max(cost).alias("longest"))
     return t.select("tasks", (2 * F.col("tasks")).alias("messages"), F.round(F.greatest(F.col("longest"), F.col("total") / p), 6).alias("least_seconds"), F.round(F.col("total") / p + F.col("longest"), 6).alias("most_seconds"))
+
+
+def copy_schedule(nodes: DataFrame, p: int = 16, seg_bytes: int | None = None, bandwidth: float = 1e6, latency: float = 1e-3) -> DataFrame:
+    """worker, tasks, seconds: tasks in order of size, largest first, dealt to the workers to and fro.
+
+    In turns of 2p tasks every worker gets one of each half, so that loads differ
+    by a task at most. Places are prefix sums over powers of two of the size, so
+    that no task sorts all.
+    """
+    tasks = segments(nodes, seg_bytes).select("node_id", "seg", "bytes") if seg_bytes else nodes.where("kind = 'file'").select("node_id", F.lit(0).alias("seg"), F.col("size").alias("bytes"))
+    tasks = tasks.withColumns({"class": F.length(F.bin("bytes")), "part": (draw("copy", F.col("node_id"), F.col("seg")) % 64).cast("int")})
+    sums = tasks.groupBy("class", "part").agg(F.count(F.lit(1)).alias("n"))
+    sums = sums.withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy(F.desc("class"), "part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    inside = F.row_number().over(Window.partitionBy("class", "part").orderBy(F.desc("bytes"), "node_id", "seg")) - 1
+    placed = tasks.withColumn("inside", inside).join(F.broadcast(sums.drop("n")), ["class", "part"])
+    turn = (F.col("before") + F.col("inside")) % (2 * p)
+    cost = F.lit(latency) + F.col("bytes") / F.lit(bandwidth)
+    return placed.groupBy(F.when(turn < p, turn).otherwise(2 * p - 1 - turn).cast("int").alias("worker")).agg(F.count(F.lit(1)).alias("tasks"), F.round(F.sum(cost), 6).alias("seconds"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -13,23 +14,50 @@ def log(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(LOG, "seq int, what string, src int, dst int")
 
 
+STATE = "laps int, black_laps int, stop_seq int"
+
+
 def ring_replay(events: DataFrame, p: int) -> DataFrame:
-    """One row: laps, black_laps, stop_seq, from a log (seq, what, src, dst) folded in order.
+    """laps, black_laps, stop_seq from a log (seq, what, src, dst): one row, or one a run where the log has run_id.
 
     A sender of work to a lower rank turns black; a black holder blackens the
-    token and turns white; a white token back at a white rank 0 ends the run.
+    token and turns white; a white token back at a white rank 0 ends the run. A
+    run is folded by the task that has it, message by message in order: what is
+    held is a colour a rank.
     """
-    state = F.struct(F.array_repeat(F.lit(False), p).alias("black"), F.lit(False).alias("token"), F.lit(0).alias("laps"), F.lit(0).alias("black_laps"), F.lit(None).cast("int").alias("stop"))
-
-    def colour(s, rank, value):
-        return F.transform(s["black"], lambda b, i: F.when(i == rank, value).otherwise(b))
-
-    def step(s, e):
-        work, lower = e["what"] == "work", e["dst"] < e["src"]
-        black = F.when(work, F.when(lower, colour(s, e["src"], F.lit(True))).otherwise(s["black"])).otherwise(colour(s, e["src"], F.lit(False)))
-        token = F.when(work, s["token"]).when(e["src"] == 0, F.lit(False)).otherwise(s["token"] | F.element_at(s["black"], e["src"] + 1))
-        home = ~work & (e["dst"] == 0)
-        return F.struct(black.alias("black"), token.alias("token"), (s["laps"] + home.cast("int")).alias("laps"), (s["black_laps"] + (home & token).cast("int")).alias("black_laps"), F.when(s["stop"].isNull() & home & ~token & ~F.element_at(black, 1), e["seq"]).otherwise(s["stop"]).alias("stop"))
-
-    ordered = events.agg(F.array_sort(F.collect_list(F.struct("seq", "what", "src", "dst"))).alias("log"))  # one run's log of messages
-    return ordered.select(F.aggregate("log", state, step).alias("s")).select("s.laps", "s.black_laps", F.col("s.stop").alias("stop_seq"))
+    many = "run_id" in events.columns
+    log = events.select(*(["run_id"] if many else [F.lit(0).alias("run_id")]), "seq", "what", "src", "dst")
+    dealt = log.repartition("run_id").sortWithinPartitions("run_id", "seq")
+
+    def fold(batches):
+        run, state = None, None
+
+        def row() -> pd.DataFrame:
+            return pd.DataFrame([(run, state["laps"], state["black_laps"], state["stop"])], columns=["run_id", "laps", "black_laps", "stop_seq"]).astype({"stop_seq": "Int32"})
+
+        for pdf in batches:
+            for k, seq, what, src, dst in pdf[["run_id", "seq", "what", "src", "dst"]].itertuples(index=False):
+                if k != run:
+                    if state:
+                        yield row()
+                    run, state = k, {"black": [False] * p, "token": False, "laps": 0, "black_laps": 0, "stop": None}
+                if what == "work":
+                    state["black"][src] |= dst < src
+                    continue
+                state["token"] = src != 0 and (state["token"] or state["black"][src])
+                state["black"][src] = False
+                if dst == 0:
+                    state["laps"] += 1
+                    state["black_laps"] += state["token"]
+                    if state["stop"] is None and not state["token"] and not state["black"][0]:
+                        state["stop"] = seq
+        if state:
+            yield row()
+
+    out = dealt.mapInPandas(fold, f"run_id {log.schema['run_id'].dataType.simpleString()}, {STATE}")
+    return out if many else out.drop("run_id")
+
+
+def model_log(messages: DataFrame) -> DataFrame:
+    """The tokens and the handed over work in the log of model runs, in the order in which they were sent."""
+    return messages.where("msg_kind in ('token', 'work')").select("run_id", F.col("seq").cast("int").alias("seq"), F.col("msg_kind").alias("what"), "src", "dst")

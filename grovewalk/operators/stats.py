@@ -157,3 +157,25 @@ def sample_subtrees(walked_ids: DataFrame, level: int, one_in: int, seed: str =
     from grovewalk.functions.draws import draw
 
     return walked_ids.where((F.size("id_path") > level) & (draw(seed, F.try_element_at("id_path", F.lit(level + 1))) % one_in == 0))
+
+
+def classify(nodes: DataFrame) -> DataFrame:
+    """Nodes with class: directory, link, or a file by its size."""
+    size = F.col("size")
+    of_file = F.when(size == 0, "empty file").when(size < 1000, "small file").when(size < 100_000, "file").otherwise("large file")
+    return nodes.withColumn("class", F.when(F.col("kind") == "dir", "directory").when(F.col("kind") == "link", "link").otherwise(of_file))
+
+
+def similar_names(df: DataFrame, key: str, name: str, most: int) -> DataFrame:
+    """name, other, edits: pairs of names few edits apart, of a table of few names: lengths that differ by more are left before they are compared."""
+    a = df.select(F.col(key).alias("k"), F.col(name).alias("name"), F.explode(F.sequence(F.length(name) - most, F.length(name) + most)).alias("length"))
+    b = df.select(F.col(key).alias("l"), F.col(name).alias("other"), F.length(name).alias("long"))
+    near = a.join(b, (F.col("length") == F.col("long")) & (F.col("k") < F.col("l")))
+    return near.withColumn("edits", F.levenshtein("name", "other")).where(F.col("edits") <= most).select("name", "other", "edits")
+
+
+def with_strategy(left: DataFrame, right: DataFrame, on: Column, strategy: str, how: str = "inner") -> DataFrame:
+    """A join by a given strategy: broadcast, merge, shuffle_hash or shuffle_replicate_nl."""
+    if strategy not in ("broadcast", "merge", "shuffle_hash", "shuffle_replicate_nl"):
+        raise ValueError(f"strategy {strategy!r}")
+    return left.join(right.hint(strategy), on, how)

@@ -13,6 +13,7 @@ from grovewalk.operators import baselines, callbacks, measures, ring, rounds, ru
 from grovewalk.operators.walk import cut, preorder_rank, walk, walk_doubling, walk_sql, with_links
 from grovewalk.plans import workloads
 from grovewalk.plans.tree_sql import CODE, HARD_LINKS, TREE_SQL, nodes as nodes_sql, walked
+from grovewalk.plans.workload_sql import EMPTY, LISTING, ONCE, ORPHANS, WORKLOAD_SQL
 from grovewalk.protocol.sim import DEFAULTS
 from grovewalk.sources.trees import hard_links, load, page_links, star, tree, url_steps
 from grovewalk.streaming import streams
@@ -56,12 +57,12 @@ query("walk_follow_hard_links", walked("shelf") + "SELECT node_id, depth, CASE W
 query("walk_ignore_links", walked("shelf") + "SELECT node_id, depth, kind, size FROM w WHERE node_id NOT IN (SELECT src_id FROM (" + HARD_LINKS + "))")(
     lambda s, d: walk(with_links(tree(s, d, "shelf"), hard_links(s, d)))
 )
-query("empty_directories", f"WITH {nodes_sql('star')} SELECT node_id, name FROM nodes WHERE kind = 'dir' AND node_id NOT IN (SELECT parent_id FROM nodes WHERE parent_id IS NOT NULL)")(lambda s, d: stats.empty_directories(tree(s, d, "star")))
-query("orphans", f"WITH {nodes_sql('star')}, cutoff AS (SELECT * FROM nodes WHERE node_id NOT BETWEEN {3 * CODE} AND {3 * CODE + 20}) SELECT node_id, parent_id FROM cutoff WHERE parent_id IS NOT NULL AND parent_id NOT IN (SELECT node_id FROM cutoff)")(
+query("empty_directories", EMPTY)(lambda s, d: stats.empty_directories(tree(s, d, "star")))
+query("orphans", ORPHANS)(
     lambda s, d: stats.orphans(tree(s, d, "star").where(~F.col("node_id").between(3 * CODE, 3 * CODE + 20)))
 )
 query("grandparents", f"WITH {nodes_sql('star')} SELECT a.node_id, b.parent_id AS ancestor FROM nodes a JOIN nodes b ON a.parent_id = b.node_id WHERE b.parent_id IS NOT NULL")(lambda s, d: stats.grandparents(tree(s, d, "star")))
-query("exactly_once", "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")(lambda s, d: callbacks.exactly_once(walk(tree(s, d, "web")), tree(s, d, "web")))
+query("exactly_once", ONCE)(lambda s, d: callbacks.exactly_once(walk(tree(s, d, "web")), tree(s, d, "web")))
 
 # -- statistics of trees ------------------------------------------------------------
 
@@ -238,6 +239,47 @@ for _n in ("rps", "nfs_gateway", "nps", "cdp"):
 query("protocol_byte_matrix")(lambda s, d: _protocol(s, d, PROTOCOLS["nps"], "matrix", "catalogue"))
 query("protocol_shares")(lambda s, d: _protocol(s, d, PROTOCOLS["rps"], "shares", "catalogue"))
 
+query(
+    "central_messages_by_p",
+    f"""
+    WITH {nodes_sql("star")},
+    f AS (SELECT n.node_id, count(c.node_id) AS k FROM nodes n LEFT JOIN nodes c ON c.parent_id = n.node_id GROUP BY 1),
+    t AS (SELECT count(*) AS n, count(*) FILTER (k = 0) AS leaves, count(*) FILTER (k >= 2) AS wide FROM f)
+    SELECT a AS algorithm, CAST(p AS INTEGER) AS p, CASE WHEN a = 'cdp' THEN n ELSE leaves END AS dispatches,
+           CASE WHEN a = 'cdp' THEN 2 * n ELSE 2 * leaves + wide END AS messages
+    FROM t, (VALUES ('cdp'), ('cdk')) v(a), (VALUES (4), (16)) ps(p)
+    """,
+)(lambda s, d: _protocol(s, d, {"algorithm": ["cdp", "cdk"]}, seeds=(1,)).select("algorithm", "p", "dispatches", "messages"))
+query(
+    "matrix_totals",
+    f"""
+    WITH {nodes_sql("catalogue")}
+    SELECT 'cdp' AS algorithm, CAST(p AS INTEGER) AS p, 2 * count(*) AS messages, true AS agree FROM nodes, (VALUES (4), (16)) ps(p) GROUP BY p
+    """,
+)(lambda s, d: _matrix_totals(s, d))
+query(
+    "split_conservation",
+    f"""
+    WITH {nodes_sql("catalogue")} SELECT CAST(r AS INTEGER) AS run_id, true AS kept_and_given_are_all, true AS one_stays, count(*) AS visits FROM nodes, range(4) t(r) GROUP BY r
+    """,
+)(lambda s, d: _split_conservation(s, d))
+
+
+def _matrix_totals(s, d):
+    """The matrix of a run sums up to its messages and bytes; those of the dispatcher are known."""
+    options = {"algorithm": "cdp"}
+    m = _protocol(s, d, options, "matrix", "catalogue", seeds=(1,)).groupBy("run_id").agg(F.sum("messages").alias("m"), F.sum("bytes").alias("b"))
+    r = _protocol(s, d, options, "summary", "catalogue", seeds=(1,)).withColumnRenamed("run_id", "r")
+    return m.join(r, F.col("run_id") == F.col("r")).select("algorithm", "p", F.col("m").alias("messages"), ((F.col("m") == F.col("messages")) & (F.col("b") == F.col("message_bytes"))).alias("agree"))
+
+
+def _split_conservation(s, d):
+    """Every cut leaves an item, and what is kept and given is what was there; every node is visited once."""
+    cuts = _protocol(s, d, PROTOCOLS["rps"], "splits", "catalogue").groupBy("run_id").agg(F.every(F.col("kept") + F.col("given") == F.col("len_before")).alias("kept_and_given_are_all"), F.every(F.col("kept") >= 1).alias("one_stays"))
+    seen = _protocol(s, d, PROTOCOLS["rps"], "visits", "catalogue").groupBy(F.col("run_id").alias("r")).agg(F.count_distinct("node_id").alias("visits"))
+    return cuts.join(seen, F.col("run_id") == F.col("r")).drop("r")
+
+
 # the dispatcher's messages in the model are those of its closed form
 query("central_model_messages", f"WITH {nodes_sql('catalogue')}, f AS (SELECT n.node_id, count(c.node_id) AS k FROM nodes n LEFT JOIN nodes c ON c.parent_id = n.node_id GROUP BY 1) SELECT a AS algorithm, CASE WHEN a = 'cdp' THEN 2 * count(*) ELSE 2 * count(*) FILTER (k = 0) + count(*) FILTER (k >= 2) END AS messages FROM f, (VALUES ('cdp'), ('cdk')) v(a) GROUP BY a")(
     lambda s, d: runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), runs.grid(algorithm=["cdp", "cdk"], p=8)).select("algorithm", "messages")
@@ -335,7 +377,7 @@ query("ring_stop_after_last_visit")(lambda s, d: _protocol(s, d, PROTOCOLS["rps"
 
 # -- operations on nodes ----------------------------------------------------------------------
 
-query("search_passages", "SELECT DISTINCT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text) WHERE length(b.text) >= 20")(lambda s, d: callbacks.search_passages(load(s, d, "documents", "doc_id", "text"), load(s, d, "benchmark")))
+query("search_passages", "SELECT DISTINCT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON b.text <> '' AND contains(d.text, b.text)")(lambda s, d: callbacks.search_passages(load(s, d, "documents", "doc_id", "text"), load(s, d, "benchmark")))
 query("duplicate_content", "SELECT md5(text) AS md5, count(*) AS copies, min(doc_id) AS first FROM documents GROUP BY 1 HAVING count(*) > 1")(lambda s, d: callbacks.duplicate_content(load(s, d, "documents", "doc_id", "text")))
 query("index_tokens", "WITH t AS (SELECT doc_id, unnest(string_split_regex(lower(text), '[^a-z]+')) AS token FROM documents) SELECT token, count(DISTINCT doc_id) AS documents, count(*) AS occurrences, min(doc_id) AS first_doc FROM t WHERE token <> '' GROUP BY token HAVING count(DISTINCT doc_id) >= 2")(lambda s, d: callbacks.index_tokens(load(s, d, "documents", "doc_id", "text")))
 query("labels_by_directory", "SELECT source, count(*) AS documents, count(l.doc_id) AS labelled, CAST(coalesce(sum(toxic), 0) AS BIGINT) AS toxic, round(avg(quality), 6) AS quality FROM documents d LEFT JOIN labels l USING (doc_id) GROUP BY source")(
@@ -405,6 +447,27 @@ query("children_arrays", f"WITH {nodes_sql('catalogue')} SELECT parent_id, strin
 query("leaf_blocks", f"WITH {nodes_sql('flat')} SELECT parent_id, count(*) AS files, CAST(sum(size) AS BIGINT) AS bytes FROM nodes WHERE kind = 'file' GROUP BY parent_id")(lambda s, d: stats.leaf_blocks(tree(s, d, "flat"), 50).groupBy("parent_id").agg(F.sum("files").alias("files"), F.sum("bytes").alias("bytes")))
 query("copy_plan", walked("shelf") + ", g AS (SELECT list_aggregate(names, 'string_agg', '/') AS source, size, unnest(range(0, greatest(1, CAST(ceil(size / 4096) AS BIGINT)))) AS seg FROM w WHERE kind = 'file') SELECT source, 'archive/' || source AS destination, seg * 4096 AS \"offset\", least(4096, size - seg * 4096) AS bytes FROM g")(lambda s, d: callbacks.copy_plan(walk(tree(s, d, "shelf"), paths=True), "archive", 4096))
 query("tree_stats", walked("web") + "SELECT count(*) AS nodes, count(*) FILTER (kind = 'file') AS files, CAST(sum(size) AS BIGINT) AS bytes, max(depth) AS height FROM w")(lambda s, d: callbacks.tree_stats(walk(tree(s, d, "web"))))
+query(
+    "classified_nodes",
+    f"""
+    WITH {nodes_sql("shelf")},
+    c AS (SELECT CASE WHEN kind = 'dir' THEN 'directory' WHEN size = 0 THEN 'empty file' WHEN size < 1000 THEN 'small file' WHEN size < 100000 THEN 'file' ELSE 'large file' END AS class, size FROM nodes)
+    SELECT class, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM c GROUP BY class
+    """,
+)(lambda s, d: stats.classify(tree(s, d, "shelf")).groupBy("class").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes")))
+query(
+    "similar_names",
+    """
+    SELECT a.n_name AS name, b.n_name AS other, CAST(levenshtein(a.n_name, b.n_name) AS INTEGER) AS edits
+    FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND levenshtein(a.n_name, b.n_name) <= 5
+    """,
+)(lambda s, d: stats.similar_names(load(s, d, "nation", "n_nationkey", "n_name"), "n_nationkey", "n_name", 5))
+query(
+    "months_of_age",
+    """
+    SELECT o_orderkey, CAST(date_diff('month', date_trunc('month', o_orderdate), TIMESTAMP '1999-01-01') AS INTEGER) AS months, o_orderdate + INTERVAL 45 DAY AS due FROM orders
+    """,
+)(lambda s, d: load(s, d, "orders", "o_orderkey", "o_orderdate").select("o_orderkey", scalars.months_of_age(F.col("o_orderdate"), F.lit("1999-01-01").cast("timestamp")).alias("months"), scalars.due(F.col("o_orderdate"), 45).alias("due")))
 query("approx_percentiles")(lambda s, d: stats.approx_percentiles(tree(s, d, "shelf")))
 query("share_width_histogram", f"WITH {_VISITS}, b AS (SELECT CAST(CASE WHEN share < 4.0 THEN 0 WHEN share >= 6.0 THEN 11 ELSE floor((share - 4.0) / 0.2) + 1 END AS INTEGER) AS bucket FROM shares) SELECT bucket, count(*) AS workers FROM b GROUP BY bucket")(lambda s, d: measures.width_histogram(measures.work_share(_visits(s, d)), 4.0, 6.0, 10))
 query("report_pivot")(lambda s, d: measures.report_pivot(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([8, 16], [1]))))
@@ -413,7 +476,7 @@ query("termination_stats")(lambda s, d: measures.termination_stats(_protocol(s,
 query("speedup")(lambda s, d: measures.speedup(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([8, 40], [1]))))
 query("stability")(lambda s, d: measures.stability(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([16]))))
 query("fewest_workers")(lambda s, d: measures.fewest_workers(runs.simulate_grid(s, runs.pack_tree(tree(s, d, "catalogue")), workloads.configs([4, 8, 16, 32], [1]))))
-query("fs_listing")(workloads.real_listing)
+query("fs_listing", LISTING)(workloads.real_listing)
 
 # -- streams ---------------------------------------------------------------------------------
 
@@ -428,6 +491,6 @@ query("stream_follow_up", "SELECT a.user_id, a.event_id AS first_id, b.event_id
 # -- experiments --------------------------------------------------------------------------------
 
 for _n, _f in workloads.WORKLOADS.items():
-    query(f"experiment_{_n}")(_f)
+    query(f"experiment_{_n}", WORKLOAD_SQL.get(_n))(_f)
 
 __all__ = ["QUERIES", "SQL", "DEFAULTS", "cut", "TREE_SQL"]

@@ -10,7 +10,10 @@ KEYS = """walk_star walk_web walk_threads_deep walk_pruned walk_from_roots walk_
 size_histogram_pow2 largest_per_directory size_percentiles byte_chunks ntile_cut_points proximity_groups request_lists_gateway ring_order hop_pairs split_half_once split_random_once
 split_members_once idle_workers busy_victims request_draws_random steal_rounds_random protocol_nps protocol_cdk central_messages central_peak_list static_partition_share copy_segments
 worst_transfer worst_total time_bounds byte_matrix_dense comm_balance fruitless_streaks idle_gaps busy_concurrency time_profile ring_replay search_passages page_links last_event_asof
-snapshot_added events_last_hour stream_session stream_dedup stream_running_totals stream_follow_up digest_tree kept_paths""".split()
+snapshot_added events_last_hour stream_session stream_dedup stream_running_totals stream_follow_up digest_tree kept_paths
+empty_directories orphans grandparents exactly_once experiment_links_followed experiment_archive_copy experiment_content_search experiment_content_index experiment_deep_chains
+experiment_changing_tree experiment_real_listing experiment_stolen_listing experiment_cost_curves central_messages_by_p matrix_totals split_conservation classified_nodes similar_names
+months_of_age""".split()
 
 
 @pytest.fixture(scope="module")

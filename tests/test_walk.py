@@ -263,3 +263,39 @@ def test_unknown_options_are_errors(spark):
 def test_doubling_ends_at_loops(spark):
     n = nodes(spark, [*HAND, (50, 51, "x", "dir", 0), (51, 50, "y", "dir", 0), (52, 51, "z", "dir", 0)])
     assert sorted(map(tuple, walk_doubling(n).collect())) == WANT
+
+
+def test_the_ring_is_replayed_run_by_run(spark):
+    """Logs of many runs at once; the model's own logs end where the model stops."""
+    one = ring.log(spark)
+    two = one.select(F.lit(1).alias("run_id"), "*").unionByName(one.where("what = 'token'").select(F.lit(2).alias("run_id"), "*"))
+    assert sorted(map(tuple, ring.ring_replay(two.repartition(3), 4).collect())) == [(1, 2, 1, 9), (2, 2, 0, 5)]
+    assert ring.ring_replay(one.where("false"), 4).count() == 0
+
+
+def test_copies_are_scheduled_within_their_bounds(spark):
+    rng = random.Random(4)
+    n = nodes(spark, [(0, None, "r", "dir", 0), *((k, 0, str(k), "file", rng.randrange(20_000)) for k in range(1, 400))])
+    for size in (None, 4096):
+        bounds, loads = baselines.copy_pool(n, 16, size).first(), baselines.copy_schedule(n, 16, size).collect()
+        assert sum(r["tasks"] for r in loads) == bounds["tasks"] and len(loads) == 16
+        assert bounds["least_seconds"] - 1e-5 <= max(r["seconds"] for r in loads) <= bounds["most_seconds"] + 1e-5
+
+
+def test_joins_take_the_strategy_they_are_given(spark):
+    a, b = spark.range(100).withColumnRenamed("id", "a"), spark.range(50).withColumnRenamed("id", "b")
+    for strategy, name in (("broadcast", "BroadcastHashJoin"), ("merge", "SortMergeJoin"), ("shuffle_hash", "ShuffledHashJoin"), ("shuffle_replicate_nl", "CartesianProduct")):
+        joined = stats.with_strategy(a, b, F.col("a") == F.col("b"), strategy)
+        assert name in joined._jdf.queryExecution().executedPlan().toString() and joined.count() == 50
+    with pytest.raises(ValueError):
+        stats.with_strategy(a, b, F.col("a") == F.col("b"), "fast")
+
+
+def test_the_longest_chain_and_collectives_are_counted(spark):
+    t = runs.pack_tree(nodes(spark, HAND))
+    assert simulate(t, {"algorithm": "ser"}).result()["longest_chain"] == 7
+    r = simulate(t, {"algorithm": "nfs", "p": 3, "per_node": 1})
+    assert r.result()["collectives"] == 1 and r.result()["longest_chain"] <= 7
+    assert simulate(t, {"algorithm": "rps", "p": 3}).result()["collectives"] == 0
+    c = simulate(t, {"algorithm": "cdp", "p": 3})
+    assert len(c.shares()) == 2 and sum(c.shares()) == pytest.approx(100)
