@@ -95,7 +95,7 @@ def _marks(passages: bool):
                 lines = t.encode().split(b"\n")
                 for a, b, whole in chunk_bounds(lines):
                     if whole:
-                        rows.append((i, k, a, b, False, xxhash.xxh3_128_digest(b"\n".join(lines[a:b]))))
+                        rows.append((i, k, a, b, False, hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()))
                 if passages and len(t) > 2 * PASSAGE_WORDS:
                     rows += [(i, k, a, b, True, hashlib.blake2b(b"\n".join(lines[a:b]), digest_size=16).digest()) for a, b in passage_bounds(lines)]
             *cols, h = zip(*rows) if rows else [()] * 6
@@ -173,7 +173,8 @@ def removals(docs: DataFrame, rows: DataFrame, text: str, passages: bool = False
     """rk, spans: the lines [start, stop) that each document loses, in order. Equal rows have one entry."""
     again = cut(repeated(marks(docs, passages)))  # small beside the texts; what follows uses it twice
     bad = unlike(rows, text, again)
-    again = again.join(bad, ~F.col("passage") & (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")), "left_anti")
+    # no two texts with one cryptographic hash of 128 bits are known: next to nothing to broadcast, and copies of a hot chunk stay where they are
+    again = again.join(F.broadcast(bad), ~F.col("passage") & (F.col("h1") == F.col("g1")) & (F.col("h2") == F.col("g2")), "left_anti")
     found = again.where("gone").groupBy("rk").agg(F.collect_set(F.struct("start", "stop", "passage")).alias("spans"))
     return found.mapInArrow(_joined, "rk binary, spans array<struct<start:int,stop:int>>")
 

@@ -230,17 +230,16 @@ def test_chunks_that_share_a_hash_are_compared_by_their_bytes(spark):
 
 
 def test_documents_are_shuffled_once_for_both_joins(spark, docs):
-    conf = ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold")
-    was = spark.conf.get(conf[0])
+    conf = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.enabled": "false"}  # a plan that is fixed before it runs
+    was = {k: spark.conf.get(k) for k in conf}
     try:
-        for k in conf:
-            spark.conf.set(k, "-1")
-        done = line_dedup.without_repeats(docs.select("doc_id", "text"), passages=True)
-        done.collect()
-        assert done._jdf.queryExecution().executedPlan().toString().count("ReusedExchange") >= 1
+        for k, v in conf.items():
+            spark.conf.set(k, v)
+        plan = line_dedup.without_repeats(docs.select("doc_id", "text"), passages=True)._jdf.queryExecution().executedPlan().toString()
+        assert plan.count("ReusedExchange") == 1
     finally:
-        spark.conf.set(conf[0], was)
-        spark.conf.unset(conf[1])
+        for k, v in was.items():
+            spark.conf.set(k, v)
 
 
 def test_passages_beside_chunks():
