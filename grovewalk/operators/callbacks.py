@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -73,15 +73,30 @@ def attach(nodes: DataFrame, meta: DataFrame, node_key: str, meta_key: str, how:
     return nodes.join(meta.withColumnRenamed(meta_key, "meta_key"), F.col(node_key) == F.col("meta_key"), how).drop("meta_key")
 
 
-def as_of(left: DataFrame, events: DataFrame, key: str, at: str, ts: str) -> DataFrame:
-    """Each row of left with the last event of its key at or before its time: one pass over the union of both, sorted within keys."""
-    from pyspark.sql import Window
+def _slot(t: Column, kind, width: int) -> Column:
+    """The span of time, or of numbers, in which a value lies; null stays null."""
+    return F.floor((F.unix_seconds(t.cast("timestamp")) if kind in ("timestamp", "timestamp_ntz", "date") else t.cast("double")) / width).cast("long")
 
+
+def as_of(left: DataFrame, events: DataFrame, key: str, at: str, ts: str, width: int = 86_400) -> DataFrame:
+    """Each row of left with the last event of its key at or before its time.
+
+    Both are cut into spans of time; one pass over a key's span, sorted, finds the
+    event inside it, and the last events of the spans before are carried on over a
+    row a span, so that a hot key is as many tasks as it has spans.
+    """
     payload = [c for c in events.columns if c != key]
-    rows = left.select(F.col(key), F.col(at).alias("_t"), F.lit(1).alias("_side"), F.struct(*left.columns).alias("_row"), F.lit(None).cast(events.select(F.struct(*payload).alias("x")).schema["x"].dataType).alias("_event"))
+    event = events.select(F.struct(*payload).alias("x")).schema["x"].dataType
+    rows = left.select(F.col(key), F.col(at).alias("_t"), F.lit(1).alias("_side"), F.struct(*left.columns).alias("_row"), F.lit(None).cast(event).alias("_event"))
     seen = events.select(F.col(key), F.col(ts).alias("_t"), F.lit(0).alias("_side"), F.lit(None).cast(rows.schema["_row"].dataType).alias("_row"), F.struct(*payload).alias("_event"))
-    w = Window.partitionBy(key).orderBy("_t", "_side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    out = rows.unionByName(seen).withColumn("_last", F.last("_event", ignorenulls=True).over(w)).where("_side = 1")
+    kind = left.schema[at].dataType.typeName()
+    both = rows.unionByName(seen).withColumn("_slot", _slot(F.col("_t"), kind, width))
+    inside = Window.partitionBy(key, "_slot").orderBy("_t", "_side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    spans = both.groupBy(F.col(key).alias("_key"), F.col("_slot").alias("_at")).agg(F.max_by("_event", F.when(F.col("_side") == 0, F.col("_t"))).alias("_own"))
+    earlier = Window.partitionBy("_key").orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    spans = spans.select("_key", "_at", F.last("_own", ignorenulls=True).over(earlier).alias("_before"))
+    out = both.withColumn("_last", F.last("_event", ignorenulls=True).over(inside)).where("_side = 1")
+    out = out.join(spans, F.col(key).eqNullSafe(F.col("_key")) & F.col("_slot").eqNullSafe(F.col("_at")), "left").withColumn("_last", F.coalesce("_last", "_before"))
     return out.select("_row.*", *[F.col(f"_last.{c}").alias(f"event_{c}" if c in left.columns else c) for c in payload])
 
 
@@ -110,8 +125,13 @@ def tree_stats(walked: DataFrame) -> DataFrame:
     return walked.agg(F.count(F.lit(1)).alias("nodes"), F.count_if(F.col("kind") == "file").alias("files"), F.sum("size").alias("bytes"), F.max("depth").alias("height"))
 
 
-def recent_activity(events: DataFrame, key: str, seconds_of, span: int = 3600) -> DataFrame:
-    """Events with n: how many of the same key lie within the span before, themselves included."""
-    from pyspark.sql import Window
+def recent_activity(events: DataFrame, key: str, seconds_of: Column, span: int = 3600) -> DataFrame:
+    """Events with n: how many of the same key lie within the span before, themselves included.
 
-    return events.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy(key).orderBy(seconds_of).rangeBetween(-span, 0)))
+    Every event is seen in its own span of time and in the next one, which needs
+    it to count back: two rows an event, and a task a key and span.
+    """
+    own = F.floor(seconds_of / span).cast("long")
+    twice = events.withColumns({"_s": seconds_of, "_own": own}).withColumn("_slot", F.explode(F.array(F.col("_own"), F.col("_own") + 1)))
+    back = Window.partitionBy(key, "_slot").orderBy("_s").rangeBetween(-span, 0)
+    return twice.withColumn("n", F.count(F.lit(1)).over(back)).where("_slot = _own").drop("_s", "_own", "_slot")

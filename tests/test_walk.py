@@ -299,3 +299,16 @@ def test_the_longest_chain_and_collectives_are_counted(spark):
     assert simulate(t, {"algorithm": "rps", "p": 3}).result()["collectives"] == 0
     c = simulate(t, {"algorithm": "cdp", "p": 3})
     assert len(c.shares()) == 2 and sum(c.shares()) == pytest.approx(100)
+
+
+def test_as_of_and_activity_over_many_spans(spark):
+    rng = random.Random(6)
+    left = [(rng.choice([1, 2, None]), rng.randrange(4000), i) for i in range(120)]
+    events = [(rng.choice([1, 2]), t, f"e{t}") for t in rng.sample(range(4000), 60)]
+    a, b = spark.createDataFrame(left, "k int, at int, i int"), spark.createDataFrame(events, "k int, ts int, v string")
+    want = sorted((i, max(((t, v) for k2, t, v in events if k2 == k and t <= at), default=(None, None))[1] or "") for k, at, i in left)
+    for width in (7, 500, 10**6):
+        assert sorted((r["i"], r["v"] or "") for r in callbacks.as_of(a, b, "k", "at", "ts", width).collect()) == want
+    for span in (1, 50, 5000):
+        got = callbacks.recent_activity(b, "k", F.col("ts"), span).collect()
+        assert sorted((r["ts"], r["n"]) for r in got) == sorted((t, sum(k2 == k and t - span <= t2 <= t for k2, t2, _ in events)) for k, t, _ in events)
