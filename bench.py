@@ -52,7 +52,7 @@ def main() -> None:
         base = by["cdp", p]
         for a in ("rps", "nfs", "nps"):
             x = by[a, p]
-            ratios[f"{a}_{p}"] = {"speedup": round(base["run_time"] / x["run_time"], 2), "fewer_messages": round(base["messages"] / max(1, x["messages"]), 2), "fewer_bytes": round(base["message_bytes"] / max(1, x["message_bytes"]), 2), "share_span": round(x["share_span"], 3)}
+            ratios[f"{a}_{p}"] = {"speedup": round(base["run_time"] / x["run_time"], 2), "fewer_messages": round(base["messages"] / max(1, x["messages"]), 2), "fewer_bytes": round(base["message_bytes"] / max(1, x["message_bytes"]), 2), "share_span": round(x["share_span"] / (x["threads"] if a == "nps" else 1), 3)}
     print(json.dumps({"metric": "headline_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(SF_DIR.rstrip("/")), "nodes": n, "nodes_per_sec_walk": round(n / took["walk_star"]), "rounds": r.rounds, "ratios_against_dispatcher": ratios}))
 
 
