@@ -166,23 +166,27 @@ def steal_rounds(nodes: DataFrame | Folder, p: int = 20, split: str = "random",
             for r in sorted(queue.groupBy("worker", "qpos", "bucket").count().collect()):
                 buckets.setdefault(r["worker"], []).append((r["qpos"], r["bucket"], r["count"]))
             plan = []
-        table = spark.createDataFrame(pieces(buckets, plan, many), "w int, q int, b int, lo long, hi long, owner int, explored boolean, parted boolean")
-        same = (F.col("worker") == F.col("w")) & (F.col("qpos") == F.col("q")) & (F.col("bucket") == F.col("b"))
-        # bounded: a row a bucket and cut, of BUCKET items each about
-        whole = queue.join(F.broadcast(table.where("not parted")), same)
-        place = F.row_number().over(Window.partitionBy("worker", "qpos", "bucket").orderBy("id"))
-        parted = queue.join(F.broadcast(table.where("parted").select("w", "q", "b").distinct()), same).drop("w", "q", "b").withColumn("place", place)
-        parted = parted.join(F.broadcast(table.where("parted")), same & F.col("place").between(F.col("lo"), F.col("hi"))).drop("place")
-        dealt = whole.unionByName(parted).select("src", F.col("owner").alias("worker"), "qpos", *columns, "explored")
-        done, rest = scratch.keep_parts(dealt, "explored")
+        ends: dict[tuple, list[tuple]] = {}
+        for w, q, b, _, last, owner, explored, _ in pieces(buckets, plan, many):
+            ends.setdefault((w, q, b), []).append((last, owner, explored))
+        # bounded: a row a bucket of about BUCKET items, and a piece a cut; the round is data, so that no code is compiled anew
+        table = spark.createDataFrame([(*k, rnd, v) for k, v in ends.items()], "w int, q int, b int, now int, ends array<struct<last:long,owner:int,explored:boolean>>")
+        placed = queue.join(F.broadcast(table), (F.col("worker") == F.col("w")) & (F.col("qpos") == F.col("q")) & (F.col("bucket") == F.col("b")))
+        dealt = placed.where(F.size("ends") == 1).withColumn("end", F.col("ends")[0])
+        if any(len(v) > 1 for v in ends.values()):
+            place = F.row_number().over(Window.partitionBy("w", "q", "b").orderBy("id"))
+            parted = placed.where(F.size("ends") > 1).withColumn("place", place)
+            dealt = dealt.unionByName(parted.withColumn("end", F.filter("ends", lambda x: x["last"] >= F.col("place"))[0]).drop("place"))
+        dealt = dealt.select("src", F.col("end.owner").alias("worker"), "qpos", *columns, "now", F.col("end.explored").alias("explored"))
+        done, rest = scratch.keep_parts(dealt, "explored", held)
         at = done.select("src", "worker", "size").unionByName(rest.select("src", "worker", "size"))
-        now = done.select(F.col("id").alias("node_id"), *below.names, "worker", F.lit(rnd).alias("round"))
+        now = done.select(F.col("id").alias("node_id"), *below.names, "worker", F.col("now").alias("round"))
         visits.append(scratch.keep(visitor(now.repartition(p, "worker"))) if visitor else now.select("node_id", "worker", "round"))
-        found = below.below(done, ["worker"])
+        found = below.below(done, ["worker", "now"])
         found = found.where("kind <> 'link'") if real else found
-        found = scratch.keep(found.select("worker", F.lit(rnd).alias("qpos"), *columns))
+        found = scratch.keep(found.select("worker", F.col("now").alias("qpos"), *columns))
         scratch.drop(*written)
-        written, tables = [rest, found], [rest.drop("src"), found]
+        written, tables = [rest, found], [rest.drop("src", "now"), found]
     scratch.drop(*written)
     below.close()
     out = visits[0] if visits else spark.createDataFrame([], "node_id long, worker int, round int")

@@ -7,6 +7,9 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Rows of a file at least.
+FILE_ROWS = 50_000
+
 
 def checkpoint_dir(spark: SparkSession) -> str:
     """The session's checkpoint folder; where none is set, spark.checkpoint.dir, and a temporary one only in one process."""
@@ -49,8 +52,10 @@ class Scratch:
         df.write.parquet(path := self._path())
         return self._read(path, df)
 
-    def keep_parts(self, df: DataFrame, flag: str) -> tuple[DataFrame, DataFrame]:
-        """The rows for which the flag holds, and the others, written in one job as two tables."""
+    def keep_parts(self, df: DataFrame, flag: str, rows: int) -> tuple[DataFrame, DataFrame]:
+        """The rows for which the flag holds, and the others, written in one job as two tables: few files where the rows are few."""
+        files = -(-rows // FILE_ROWS)
+        df = df.coalesce(files) if files < int(self.spark.conf.get("spark.sql.shuffle.partitions")) else df
         df.write.partitionBy(flag).parquet(path := self._path())
         return self._read(f"{path}/{flag}=true", df.drop(flag)), self._read(f"{path}/{flag}=false", df.drop(flag))
 
