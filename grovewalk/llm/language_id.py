@@ -20,7 +20,7 @@ from grovewalk.llm.common import rows_of
 BUCKETS = 1 << 13
 #: Training takes at most so many different documents of a language, those with the smallest hash, of at most so many
 #: characters; where there are many languages, so many of all together.
-SAMPLE_PER_LANGUAGE, SAMPLE_ALL = 500, 20_000
+SAMPLE_PER_LANGUAGE, SAMPLE_ALL = 500, 8000
 SAMPLE_CHARS = 20_000
 #: More language codes than this are an error.
 MOST_LANGUAGES = 1000
@@ -30,6 +30,8 @@ STEEPNESS = 4.0
 EVEN_SHARE = 0.02
 #: One labelled document in so many is held out of the profiles while the least fit is chosen.
 FIT_FOLD = 4
+#: The least fit is this at most: short clean texts, of which a sample may have none, fit by 0.5 and more, texts of other languages by less than -1.
+MOST_LEAST_FIT = 0.25
 
 # Families of language codes. A code that is missing is a family of its own.
 FAMILIES = {
@@ -169,7 +171,7 @@ def profiles_of(texts: list[str], langs: list[str]) -> np.ndarray:
 
 
 def least_fit(texts: list[str], langs: list[str]) -> float:
-    """Half the worst fit of held-out labelled documents, of those that fit better than an even spread; 0 without any."""
+    """Half the worst fit of held-out labelled documents, of those that fit better than an even spread, MOST_LEAST_FIT at most; 0 without any."""
     seen: dict[str, int] = {}
     held = []
     for lang in langs:
@@ -178,7 +180,7 @@ def least_fit(texts: list[str], langs: list[str]) -> float:
     if not any(held):
         return 0.0
     known = profiles_of([t for t, h in zip(texts, held) if not h], [x for x, h in zip(langs, held) if not h])
-    return min((f for t, h in zip(texts, held) if h and (f := fit(known, t)) > 0), default=0.0) / 2
+    return min(MOST_LEAST_FIT, min((f for t, h in zip(texts, held) if h and (f := fit(known, t)) > 0), default=0.0) / 2)
 
 
 def learn(texts: list[str], langs: list[str]) -> LanguageModel:

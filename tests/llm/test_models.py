@@ -149,6 +149,8 @@ def test_language_stage_rejects_what_fits_no_language(spark, small, none):
     more = docs.unionByName(spark.createDataFrame([(-1 - k, t, None, "x", len(t)) for k, t in enumerate(junk)], docs.schema))
     kept = corpus_pipeline.identify_language(spark, more, small)
     assert kept.columns == docs.columns and sorted(r["doc_id"] for r in kept.collect()) == sorted(r["doc_id"] for r in docs.collect())
+    whole = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    assert language_id.in_languages(whole, language_id.train(whole), reject=True).count() == whole.count()
     unlabelled = more.withColumn("lang", F.lit(None).cast("string"))
     assert corpus_pipeline.identify_language(spark, unlabelled, small).count() == more.count()
 
