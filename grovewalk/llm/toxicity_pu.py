@@ -127,11 +127,13 @@ def train(docs: DataFrame, labels: DataFrame, learns: Column | None = None) -> T
     """
     learns = F.lit(True) if learns is None else learns
     known = labels.where(learns & F.col("toxic").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    seen = known.agg(F.avg("toxic").alias("p"), F.sum("toxic").alias("toxic")).first()
+    seen = known.agg(F.avg("toxic").alias("p")).first()
     if not seen["p"]:
         return fit([], [], [], 0.5)
     texts = docs.where(learns & F.col("text").isNotNull()).select("doc_id", "text")
-    toxic = _first_texts(texts.join(known.where("toxic = 1").select("doc_id"), "doc_id", "left_semi"), POSITIVES, 2 * POSITIVES / seen["toxic"])
+    # ids first: a bounded number of them is broadcast, so that no text moves for the labels
+    ids = known.where("toxic = 1").join(texts.select("doc_id"), "doc_id", "left_semi").orderBy(F.xxhash64(F.lit(5), "doc_id"), "doc_id").limit(2 * POSITIVES)
+    toxic = _first_texts(texts.join(F.broadcast(ids), "doc_id", "left_semi"), POSITIVES, 1.0)
     one: dict[str, str] = {}  # one string for each word, however many documents have it
     sets = lambda found: sorted(({one.setdefault(w, w) for w in words_of(t)} for t in found), key=lambda s: (len(s), min(s, default="")))
     positive = sets(toxic)
