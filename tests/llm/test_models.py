@@ -275,6 +275,21 @@ def test_op5_on_odd_rows(spark, odd, none, docs):
     assert len(pl.sample(copies)) == len(pl.sample(docs)) and len(pl.sample(docs, 10)) <= 15
 
 
+def test_op5_network_is_fitted_on_all_texts(spark, monkeypatch):
+    """Also on long texts, and in many shards: whatever the partitions, and about as well as in one stretch."""
+    pl = pseudo_likelihood
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    docs = docs.unionByName(spark.createDataFrame([(-1, "longtext wordtwo other " * 4000)], "doc_id long, text string"))
+    mean = lambda m: pl.score(docs, m).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
+    whole = pl.train(docs)
+    assert {"longtext", "wordtwo"} <= set(whole.gate.own)
+    monkeypatch.setattr(pl, "SHARD_TOKENS", 100_000)
+    parts = [pl.train(docs.repartition(n)) for n in (1, 7)]
+    assert all((getattr(parts[0].gate, c) == getattr(parts[1].gate, c)).all() for c in ("left", "right", "bias"))
+    assert parts[0].gate.own == whole.gate.own and (parts[0].gate.left != whole.gate.left).any()
+    assert mean(parts[0]) > mean(whole) - 0.2
+
+
 def test_op5_scores_words_and_not_their_endings(spark):
     """A junk word that ends like a frequent one is unlikely; what occurs twice is told from what occurs once."""
     corpus = spark.createDataFrame([(k, "the cat saw the dog and the bird") for k in range(200)] + [(k, "a xothe came by") for k in range(200, 203)] + [(300, "zquthe")], "doc_id long, text string").repartition(2)
