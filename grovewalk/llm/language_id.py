@@ -71,9 +71,10 @@ def vector(text: str) -> np.ndarray:
     return x / norm if norm else x
 
 
-def train_svm(x: np.ndarray, y: np.ndarray, lam: float = 1e-4, epochs: int = 25) -> tuple[np.ndarray, float]:
-    """Weights and bias of a linear support vector machine, by averaged stochastic subgradients. y: 1 or -1."""
+def train_svm(x: np.ndarray, y: np.ndarray, lam: float = 1e-4, epochs: int = 25, rows: np.ndarray | None = None) -> tuple[np.ndarray, float]:
+    """Weights and bias of a linear support vector machine, by averaged stochastic subgradients. y: 1 or -1, for these rows of x, or all."""
     rng = np.random.default_rng(1)
+    rows = np.arange(len(y)) if rows is None else rows
     n = len(y)
     w, mean, t = np.zeros(x.shape[1] + 1, np.float32), np.zeros(x.shape[1] + 1, np.float64), 0
     cost = np.where(y > 0, n / (2 * max(1, (y > 0).sum())), n / (2 * max(1, (y < 0).sum()))).astype(np.float32)
@@ -82,7 +83,7 @@ def train_svm(x: np.ndarray, y: np.ndarray, lam: float = 1e-4, epochs: int = 25)
         for part in np.array_split(rng.permutation(n), max(1, n // 32)):
             t += 1
             rate = 1 / (lam * (t + 200))
-            xs, ys = x[part], y[part]
+            xs, ys = x[rows[part]], y[part]
             miss = ys * (xs @ w[:-1] + w[-1]) < 1
             w *= 1 - rate * lam
             g = (ys * cost[part])[miss]
@@ -107,12 +108,15 @@ class Duels:
     bias: np.ndarray
 
     @classmethod
-    def train(cls, x: np.ndarray, y: np.ndarray) -> Duels:
+    def train(cls, x: np.ndarray, y: np.ndarray, rows: np.ndarray | None = None) -> Duels:
+        """From these rows, or all. Rows are picked a step at a time: a copy for each duel would take as much memory again as the sample."""
+        rows = np.arange(len(y)) if rows is None else rows
+        y = y[rows]
         classes = sorted(set(y.tolist()))
         pairs, ws, bs = list(itertools.combinations(range(len(classes)), 2)), [], []
         for i, j in pairs:
             mine = (y == classes[i]) | (y == classes[j])
-            w, b = train_svm(x[mine], np.where(y[mine] == classes[i], 1, -1).astype(np.float32))
+            w, b = train_svm(x, np.where(y[mine] == classes[i], 1, -1).astype(np.float32), rows=rows[mine])
             ws.append(w)
             bs.append(b)
         return cls(classes, pairs, np.array(ws, np.float32).reshape(len(pairs), x.shape[1]), np.array(bs))
@@ -186,9 +190,11 @@ def least_fit(texts: list[str], langs: list[str]) -> float:
 def learn(texts: list[str], langs: list[str]) -> LanguageModel:
     if not texts:
         return LanguageModel(Duels([], [], np.zeros((0, BUCKETS), np.float32), np.zeros(0)), {})
-    x, y = np.stack([vector(t) for t in texts]), np.array(langs, object)
+    x, y = np.empty((len(texts), BUCKETS), np.float32), np.array(langs, object)
+    for row, text in zip(x, texts):
+        row[:] = vector(text)
     fam = np.array([family(lang) for lang in langs], object)
-    return LanguageModel(Duels.train(x, fam), {f: Duels.train(x[fam == f], y[fam == f]) for f in sorted(set(fam.tolist()))}, profiles_of(texts, langs), least_fit(texts, langs))
+    return LanguageModel(Duels.train(x, fam), {f: Duels.train(x, y, np.flatnonzero(fam == f)) for f in sorted(set(fam.tolist()))}, profiles_of(texts, langs), least_fit(texts, langs))
 
 
 def fold(n: int) -> Column:

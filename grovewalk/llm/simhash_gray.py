@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from grovewalk.llm.common import cut, named_rows, row_key, rows_of
-from grovewalk.llm.components import components
+from grovewalk.llm.components import components, local_labels
 
 SHINGLE = 3
 SEED = 42
@@ -109,19 +109,6 @@ class GrayTree:
         return q, self.order[node]
 
 
-def local_labels(n: int, label: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """The smallest index of each index's component, from labels so far and further pairs."""
-    while True:
-        was = label.copy()
-        low = np.minimum(label[a], label[b])
-        np.minimum.at(label, label[a], low)
-        np.minimum.at(label, label[b], low)
-        while (label[label] != label).any():
-            label = label[label]
-        if (label == was).all():
-            return label
-
-
 def linked(a: np.ndarray, b: np.ndarray, distance: int, leading: int = 64) -> tuple[np.ndarray, np.ndarray]:
     """Edges between fingerprints of two blocks (or of one, given twice) that join what is linked: each with the first of its component."""
     own = a is b

@@ -313,3 +313,21 @@ def test_tiles_grow_with_the_table_and_boxes_leave_pairs(spark):
         heads[n] = (tiles.count(), embedding_tiles.near_tiles(tiles, 0.999).count())
     assert heads[300][0] == 15 and heads[1200][0] == 60
     assert heads[1200][1] < 5 * heads[1200][0]
+
+
+def test_components_of_few_edges_take_no_rounds(spark, monkeypatch):
+    """The driver contracts a small table itself, with the result of the rounds and a fraction of their jobs."""
+    from grovewalk.llm import components as c
+
+    edges = [(k, k + 1) for k in range(40)] + [(100, 90), (90, 95), (-5, 100), (7, 7), (None, 3), (200, 201), (201, 200)]
+    df = spark.createDataFrame(edges, "a long, b long").repartition(3)
+    found, rounds = [], []
+    above = c._from_above
+    monkeypatch.setattr(c, "_from_above", lambda e: rounds.append(1) or above(e))
+    for n in (0, 100_000):
+        monkeypatch.setattr(c, "AT_ONCE", n)
+        rounds.clear()
+        found.append((sorted(tuple(r) for r in c.components(df).collect()), len(rounds)))
+    assert found[0][0] == found[1][0] == sorted([(k, 0) for k in range(1, 41)] + [(k, -5) for k in (90, 95, 100)] + [(201, 200)])
+    assert found[0][1] > 2 and found[1][1] == 0
+    assert c.components(df.where("a is null")).count() == 0

@@ -492,3 +492,18 @@ def test_stages_take_odd_and_empty_rows(spark, odd, none, small):
             assert name and out.count() >= 0
             if name != corpus_pipeline.STAGES[-1][0]:
                 assert out.columns == df.columns
+
+
+def test_language_machines_take_no_copy_of_the_sample():
+    """A duel holds a step's rows only, and is what it would be on a copy of its own rows."""
+    import tracemalloc
+
+    rng = np.random.default_rng(5)
+    x, y = rng.random((1200, 4096), np.float32), np.array(["de", "en", "fr"] * 400, object)
+    tracemalloc.start()
+    got = language_id.Duels.train(x, y, np.flatnonzero(y != "fr"))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    mine = y != "fr"
+    w, b = language_id.train_svm(x[mine], np.where(y[mine] == "de", 1, -1).astype(np.float32))
+    assert (got.weights[0] == w).all() and got.bias[0] == b and most < x.nbytes / 3
