@@ -494,6 +494,30 @@ def test_stages_take_odd_and_empty_rows(spark, odd, none, small):
                 assert out.columns == df.columns
 
 
+def test_op5_words_are_looked_up_once(monkeypatch):
+    """A worker's words are looked up in the model when they are first met, not again with every group of documents."""
+    pl = pseudo_likelihood
+    looked, rows = [], pl.Model.rows
+    monkeypatch.setattr(pl.Model, "rows", lambda self, ids: looked.append(len(ids)) or rows(self, ids))
+    gate = pl.WindowNetwork.start(["cat", "dog"]).folded()
+    model, number = pl.Model(gate, np.array([pl.word_id("cat")]), np.full((1 + pl.ENDINGS, pl.CLASSES), 0.1, np.float32)), pl.Numbering(gate)
+    found = [model.log_probability(number, *pl.laid_out([number(t)])) for t in ("the cat sat", "a dog sat", "the cat sat")]
+    assert sum(looked) == 1 + len({"the", "cat", "sat", "a", "dog"})
+    assert (found[0][0] == found[2][0]).all() and found[0][1].tolist() == [False, True, False]
+
+
+def test_op5_counts_do_not_depend_on_blocks(spark, monkeypatch):
+    """Small blocks and large ones give the same counts, to the last one."""
+    pl = pseudo_likelihood
+    docs = spark.createDataFrame([(k, f"the cat w{k % 7} saw w{k % 11} and {k}") for k in range(300)], "doc_id long, text string").repartition(2)
+    gate, found = pl.WindowNetwork.start(["the", "cat"]).folded(), []
+    for n in (50, 2_000_000):
+        monkeypatch.setattr(pl, "BLOCK_TOKENS", n)
+        counts = pl._blocks(docs).mapInArrow(pl._counter(spark.sparkContext.broadcast(gate)), ", ".join(f"{c} long" for c in ("id", "n", *(f"c{k}" for k in range(pl.CLASSES)))))
+        found.append(sorted(tuple(r) for r in counts.groupBy("id").agg(*[F.sum(c) for c in counts.columns[1:]]).collect()))
+    assert found[0] == found[1] and sum(r[1] for r in found[0]) == 300 * 7
+
+
 def test_language_machines_take_no_copy_of_the_sample():
     """A duel holds a step's rows only, and is what it would be on a copy of its own rows."""
     import tracemalloc
