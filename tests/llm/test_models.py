@@ -531,3 +531,18 @@ def test_language_machines_take_no_copy_of_the_sample():
     mine = y != "fr"
     w, b = language_id.train_svm(x[mine], np.where(y[mine] == "de", 1, -1).astype(np.float32))
     assert (got.weights[0] == w).all() and got.bias[0] == b and most < x.nbytes / 3
+
+
+def test_op5_words_outside_memory_have_their_own_classes(spark, docs, monkeypatch):
+    """What is looked up by a join scores as it does in memory: by the words' own counts, each token in its window."""
+    pl = pseudo_likelihood
+    rows = lambda model: {r["doc_id"]: r["log_likelihood"] for r in pl.score(docs.repartition(3), model).collect()}
+    whole = pl.train(docs)
+    held = rows(whole)
+    monkeypatch.setattr(pl, "ALL_HELD", 3)
+    monkeypatch.setattr(pl, "JOINED_SHARE", 0.5)
+    few = pl.train(docs)
+    assert few.rare is not None and len(few.ids) < len(whole.ids) / 4
+    assert (few.shares[-pl.ENDINGS :] == whole.shares[-pl.ENDINGS :]).all() and (few.totals == whole.totals).all()
+    far = rows(few)
+    assert all(far[i] == pytest.approx(held[i], abs=1e-4) for i in held) and any(held.values())
